@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, mixing, sharding
+from . import exact_dedup, language, mixing, pieces, quality, sharding
 
 
 def queries() -> dict:
     return {
+        "op1_language_id": language.op1_language_id,
         "op3_hilbert_sharding": sharding.op3_hilbert_sharding,
+        "op7_piece_encoding": pieces.op7_piece_encoding,
         "op8_exact_dedup": exact_dedup.op8_exact_dedup,
         "op9_source_mixing": mixing.op9_source_mixing,
+        "op10_quality": quality.op10_quality,
     }
 
 
