@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, language, mixing, pieces, quality, sharding
+from . import exact_dedup, html_text, language, mixing, pieces, quality, sharding, video
 
 
 def queries() -> dict:
     return {
         "op1_language_id": language.op1_language_id,
         "op3_hilbert_sharding": sharding.op3_hilbert_sharding,
+        "op4_video_media": video.op4_video_media,
+        "op6_html_text": html_text.op6_html_text,
         "op7_piece_encoding": pieces.op7_piece_encoding,
         "op8_exact_dedup": exact_dedup.op8_exact_dedup,
         "op9_source_mixing": mixing.op9_source_mixing,
