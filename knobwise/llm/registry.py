@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, html_text, language, mixing, pieces, quality, sharding, video
+from . import exact_dedup, html_text, jaccard_join, language, mixing, pieces, quality, sharding, video
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_language_id": language.op1_language_id,
         "op3_hilbert_sharding": sharding.op3_hilbert_sharding,
         "op4_video_media": video.op4_video_media,
+        "op5_jaccard_join": jaccard_join.op5_jaccard_join,
         "op6_html_text": html_text.op6_html_text,
         "op7_piece_encoding": pieces.op7_piece_encoding,
         "op8_exact_dedup": exact_dedup.op8_exact_dedup,
@@ -19,4 +20,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_exact_dedup": exact_dedup.SQL, "op9_source_mixing": mixing.SQL}
+    return {"op5_jaccard_join": jaccard_join.SQL, "op8_exact_dedup": exact_dedup.SQL, "op9_source_mixing": mixing.SQL}
