@@ -49,15 +49,13 @@ def exact_dedup(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", d
     full = F.sha2(F.col("norm").cast("binary"), 256)
     rows = signed.withColumn("slot", slot).join(F.broadcast(slots), "slot", "left")
     rows = rows.select("id", "points", "len", "head", F.coalesce("open", F.lit(False)).alias("open"), (full if digest_all else F.when(F.col("open"), full)).alias("sha"))
-    rows = cut(rows)
+    # rows that agree in id and text are counted now, so that the join below is the only use of its key
+    rows = cut(rows.groupBy(*rows.columns).agg(F.count("*").cast("int").alias("times")))
     best = F.struct(F.col("points"), F.col("id").isNotNull().alias("has"), (-F.col("id")).alias("neg"))
-    found = rows.where("open").groupBy("len", "head", "sha").agg(F.max(best).alias("best"), F.count("*").alias("size")).where("size > 1")
+    found = rows.where("open").groupBy("len", "head", "sha").agg(F.max(best).alias("best"), F.sum("times").alias("size")).where("size > 1")
     found = cut(found.select(F.concat_ws(":", "len", "head", "sha").alias("key"), (-F.col("best.neg")).alias("keep"), "size"))
-    # copies of one id within one text: the first row of each stays
     rows = rows.withColumn("key", F.when(F.col("open"), F.concat_ws(":", "len", "head", "sha")).otherwise(F.concat_ws(":", F.lit("own"), "len", "head")))
-    out = rows.join(found, "key", "left")
-    out = out.groupBy("key", "id", *(["sha"] if digest_all else []), "keep", "size").agg(F.count("*").alias("times"))
-    out = out.withColumn("nth", F.explode(F.sequence(F.lit(1), F.col("times").cast("int"))))
+    out = rows.join(found, "key", "left").withColumn("nth", F.explode(F.sequence(F.lit(1), F.col("times"))))
     return out.select(
         F.col("id").alias(id_col),
         F.when(F.col("size").isNull(), F.col("id")).otherwise(F.col("keep")).alias("keep_id"),
@@ -67,11 +65,23 @@ def exact_dedup(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", d
     )
 
 
+#: Rows up to which the table of dropped rows is broadcast (two longs each); beyond that it is joined by key.
+BROADCAST_DROPPED = 500_000
+
+
 def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of df that exact_dedup keeps, with all their columns; one of each set of fully equal rows."""
-    dropped = exact_dedup(df, id_col, text_col).where("not kept").select(F.col(id_col).alias("__drop")).distinct()
-    kept = df.join(dropped, df[id_col].eqNullSafe(F.col("__drop")), "left_anti")
-    return kept
+    """The rows of df that exact_dedup keeps, with all their columns; of rows that agree in id and text, any one."""
+    row_hash = F.xxhash64(id_col, F.sha2(normalised(F.col(text_col)).cast("binary"), 256))
+    decided = exact_dedup(df, id_col, text_col, digest_all=True).groupBy(F.xxhash64(id_col, "text_sha256").alias("__row"), F.col(id_col).alias("__id"))
+    odd = cut(decided.agg(F.max("kept").alias("__kept"), F.count("*").alias("__times")).where("not __kept or __times > 1"))
+    few = odd.limit(BROADCAST_DROPPED + 1).count() <= BROADCAST_DROPPED
+    keyed = df.withColumn("__row", row_hash)
+    same = (keyed["__row"] == odd["__row"]) & keyed[id_col].eqNullSafe(odd["__id"])
+    rest = keyed.join(F.broadcast(odd) if few else odd, same, "left_anti")
+    again = odd.where("__kept")
+    if not again.isEmpty():
+        rest = rest.unionByName(keyed.join(again, same, "left_semi").dropDuplicates([id_col, "__row"]))
+    return rest.select(*[F.col(f"`{c}`") for c in df.columns])
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

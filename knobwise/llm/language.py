@@ -258,12 +258,8 @@ def train_language_model(train: DataFrame, max_docs: int = 6000, lang_col: str =
     return LanguageModel(langs, (w * idf[:, None]).astype(np.float32), bias, temperature)
 
 
-def identify(df: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
-    """id_col, lang_pred, score and the columns in ``keep`` for every row of df; no shuffle.
-
-    The whole text counts, whatever its length. Null, empty and letterless texts get
-    ``und`` with score 0. Equal texts get equal results, repeated rows stay.
-    """
+def _named(df: DataFrame, model: LanguageModel, text_col: str, keep: list[str]) -> tuple[DataFrame, list[str]]:
+    """The columns in keep under names of their own, with __lang and __score; no shuffle."""
     held = df.sparkSession.sparkContext.broadcast((model.langs, model.weights, model.bias, model.temperature))
     own = [f"__k{i}" for i in range(len(keep))]
 
@@ -272,13 +268,28 @@ def identify(df: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_c
         for whole in batches:
             for batch in slices(whole, "__text", SLICE_BYTES):
                 langs, scores = m.predict(batch.column("__text").to_pylist())
-                rest = [batch.column(n) for n in ("__id", *own)]
-                yield pa.RecordBatch.from_arrays([*rest, pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["__id", *own, "lang_pred", "score"])
+                yield pa.RecordBatch.from_arrays([*[batch.column(n) for n in own], pa.array(langs, pa.string()), pa.array(scores, pa.float64())], [*own, "__lang", "__score"])
+
+    kinds = "".join(f"{n} {df.schema[c].dataType.simpleString()}, " for n, c in zip(own, keep, strict=True))
+    picked = df.select(*[F.col(f"`{c}`").alias(n) for n, c in zip(own, keep, strict=True)], F.col(f"`{text_col}`").alias("__text"))
+    return picked.mapInArrow(work, f"{kinds}__lang string, __score double"), own
+
+
+def identify(df: DataFrame, model: LanguageModel, keep: tuple[str, ...] = ("doc_id",), text_col: str = "text") -> DataFrame:
+    """The columns in keep, lang_pred and score for every row of df; no shuffle.
+
+    The whole text counts, whatever its length. Null, empty and letterless texts get
+    ``und`` with score 0. Equal texts get equal results, repeated rows stay.
+    """
+    out, own = _named(df, model, text_col, list(keep))
+    return out.select(*[F.col(n).alias(c) for n, c in zip(own, keep, strict=True)], F.col("__lang").alias("lang_pred"), F.col("__score").alias("score"))
+
 
-    kinds = ", ".join(f"{n} {df.schema[c].dataType.simpleString()}" for n, c in zip(("__id", *own), (id_col, *keep), strict=True))
-    picked = df.select(F.col(id_col).alias("__id"), *[F.col(c).alias(n) for n, c in zip(own, keep, strict=True)], F.col(text_col).alias("__text"))
-    out = picked.mapInArrow(work, f"{kinds}, lang_pred string, score double")
-    return out.select(F.col("__id").alias(id_col), *[F.col(n).alias(c) for n, c in zip(own, keep, strict=True)], "lang_pred", "score")
+def keep_identified(df: DataFrame, model: LanguageModel, least_score: float, text_col: str = "text") -> DataFrame:
+    """Rows of df, with all their columns, whose language is determined with at least least_score."""
+    out, own = _named(df, model, text_col, df.columns)
+    kept = out.where((F.col("__lang") != UNDETERMINED) & (F.col("__score") >= least_score))
+    return kept.select(*[F.col(n).alias(c) for n, c in zip(own, df.columns, strict=True)])
 
 
 def held_out() -> Column:

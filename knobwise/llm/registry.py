@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, html_text, jaccard_join, language, mixing, pieces, quality, sharding, video
+from . import exact_dedup, html_text, jaccard_join, language, line_dedup, mixing, pieces, quality, sharding, video
 
 
 def queries() -> dict:
     return {
         "op1_language_id": language.op1_language_id,
+        "op2_line_dedup": line_dedup.op2_line_dedup,
         "op3_hilbert_sharding": sharding.op3_hilbert_sharding,
         "op4_video_media": video.op4_video_media,
         "op5_jaccard_join": jaccard_join.op5_jaccard_join,
