@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from .operators import collect, encode, mapping
+from .operators import baselines, collect, encode, factor, gp, kmeans, lasso, mapping
+from .plans import schedule, session
 
-MODULES = [collect, encode, mapping]
+MODULES = [collect, encode, factor, kmeans, lasso, mapping, gp, baselines, schedule, session]
 
 
 def registered() -> dict:
