@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from .operators import baselines, collect, encode, factor, gp, kmeans, lasso, mapping
+from .operators import baselines, collect, encode, factor, gp, kmeans, lasso, mapping, measures
 from .plans import schedule, session
+from .sources import configs, repository
+from .workloads import kv, olap, oltp, wiki
 
-MODULES = [collect, encode, factor, kmeans, lasso, mapping, gp, baselines, schedule, session]
+MODULES = [collect, encode, factor, kmeans, lasso, mapping, gp, baselines, measures, schedule, session, configs, repository, kv, oltp, wiki, olap]
 
 
 def registered() -> dict:
