@@ -317,8 +317,17 @@ def _groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Table]:
         yield pa.Table.from_batches(held)
 
 
+#: Slots that ids are folded to where a scan is pruned, and members of blocks up to which their table is broadcast.
+ID_SLOTS, BROADCAST_MEMBERS = 1 << 20, 500_000
+
+
 def walk_blocks(members: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Links (a, b) within blocks: members are (block, rid, part, side), side null where all members meet each other."""
+    """Links (a, b) within blocks: members are (block, rid, part, side), side null where all members meet each other.
+
+    Sets are read where they lie. A table of members below BROADCAST_MEMBERS comes to
+    them; beyond that, sets whose id's slot has no member (a table of bounded size)
+    are left out before the join. Only sets of members are exchanged, once, by block.
+    """
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for group in _groups(batches, "block"):
@@ -329,7 +338,12 @@ def walk_blocks(members: DataFrame, sets: DataFrame, percent: int = PERCENT) ->
                 yield pa.RecordBatch.from_arrays([pa.array([rids[i] for i, _ in links], pa.int64()), pa.array([rids[j] for _, j in links], pa.int64())], ["a", "b"])
 
     parts = max(2, int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    full = members.join(sets.select("rid", "tokens"), "rid")
+    if members.limit(BROADCAST_MEMBERS + 1).count() <= BROADCAST_MEMBERS:
+        full = sets.select("rid", "tokens").join(F.broadcast(members), "rid")
+    else:
+        slot = F.pmod(F.xxhash64("rid"), F.lit(ID_SLOTS)).cast("int")
+        slots = members.select(slot.alias("slot")).distinct()
+        full = members.join(sets.select("rid", "tokens").withColumn("slot", slot).join(F.broadcast(slots), "slot", "left_semi"), "rid")
     return full.select("block", "rid", "part", "side", "tokens").repartition(parts * 2, "block").sortWithinPartitions("block", "rid").mapInArrow(work, "a long, b long")
 
 
@@ -388,7 +402,7 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
         rows = rows.join(open_, "token")
         if k < rounds:  # each set in its largest block only
             rows = cut(rows.groupBy("rid", "part").agg(F.max(F.struct("m", "token", "s")).alias("top")).select("top.token", "rid", "part", "top.m", "top.s"))
-        found = cut(walk_blocks(_cut_blocks(rows, k == rounds), sets, percent))
+        found = cut(walk_blocks(cut(_cut_blocks(rows, k == rounds)), sets, percent))
         links = found if links is None else links.unionByName(found)
         comps = connected_components(links)
     named = nodes.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("comp", F.coalesce("comp", "rid")) if comps is not None else nodes.withColumn("comp", F.col("rid"))
