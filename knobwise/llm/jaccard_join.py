@@ -390,8 +390,9 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     docs = stage(shingle_sets(df, id_col, text_col, width).withColumn("rid", F.monotonically_increasing_id()), "sets")
     # equal sets are one node, kept by the row of the smallest rid
     nodes = cut(docs.where("node is not null").groupBy("node").agg(F.min("rid").alias("rid"), F.min("id").alias("id"), F.count("*").alias("copies")))
-    again = cut(docs.where("node is not null").join(nodes.where("copies > 1").select("node", F.col("rid").alias("first")), "node").where("rid <> first").select("rid"))
-    sets = docs.where("node is not null").join(again, "rid", "left_anti").select("rid", "n", "tokens")
+    again = cut(docs.where("node is not null").select("rid", "node").join(nodes.where("copies > 1").select("node", F.col("rid").alias("first")), "node").where("rid <> first").select("rid"))
+    few = again.limit(BROADCAST_MEMBERS + 1).count() <= BROADCAST_MEMBERS
+    sets = docs.where("node is not null").join(F.broadcast(again) if few else again, "rid", "left_anti").select("rid", "n", "tokens")
     shared = stage(shared_prefixes(sets, slot_counts(sets), percent), "prefixes")
     links, comps = None, None
     for k in range(rounds + 1):
