@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from .operators import baselines, collect, encode, factor, gp, kmeans, lasso, mapping, measures
+from .operators import baselines, collect, encode, factor, gp, kmeans, lasso, mapping, measures, relational
 from .plans import schedule, session
 from .sources import configs, repository
+from .streaming import readings
 from .workloads import kv, olap, oltp, wiki
 
-MODULES = [collect, encode, factor, kmeans, lasso, mapping, gp, baselines, measures, schedule, session, configs, repository, kv, oltp, wiki, olap]
+MODULES = [collect, encode, factor, kmeans, lasso, mapping, gp, baselines, measures, schedule, session, configs, repository, kv, oltp, wiki, olap, relational, readings]
 
 
 def registered() -> dict:
