@@ -12,7 +12,9 @@ the needed overlap.
 Only links between parts that aren't yet connected are looked for. First each text
 joins its largest block, which connects most groups of copies; then exactly those
 blocks are walked that still hold texts of different parts, so no link between
-different parts is lost, and groups of copies are never expanded to pairs.
+different parts is lost, and groups of copies are never expanded to pairs. Prefixes
+are taken twice as long as one common shingle needs: similar sets then share so
+many of them that texts which only have a passage in common drop out by counting.
 """
 
 from __future__ import annotations
@@ -83,6 +85,18 @@ def prefix_length(n: int, percent: int = PERCENT) -> int:
     return n - (percent * n + 99) // 100 + 1
 
 
+def extended_length(n: int, percent: int = PERCENT) -> int:
+    """Length of the longer prefix, of which similar sets share at least needed_shared."""
+    return min(n, 2 * prefix_length(n, percent) - 1)
+
+
+def needed_shared(n: str, percent: int = PERCENT) -> str:
+    """SQL: how many shingles of its longer prefix a set of n shares with any similar set's; that of the smallest set that can be similar, since it grows with size."""
+    a = f"((({percent} * {n}) + 99) div 100)"
+    p = f"({a} - (({percent} * {a}) + 99) div 100 + 1)"
+    return f"greatest(1, least({p}, {a} - {p} + 1))"
+
+
 def similar(common: np.ndarray, a: np.ndarray, b: int, percent: int = PERCENT) -> np.ndarray:
     return 100 * common >= percent * (a + b - common)
 
@@ -249,11 +263,12 @@ def slot_counts(sets: DataFrame) -> np.ndarray:
 
 
 def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT) -> DataFrame:
-    """(token, rid, n): the prefix shingles that more than one set has; a token is also kept if its slot is much fuller than most.
+    """(token, rid, n, core): the shingles of longer prefixes that more than one set has there; a token is also kept if its slot is much fuller than most.
 
-    One exchange by token; a partition is sorted and read as a stream, and a row
-    leaves it when the row before or after has its token. Tokens of very full slots
-    go around the exchange, so that no shingle of a large group fills one task.
+    ``core`` marks those of the prefix proper. One exchange by token; a partition is
+    sorted and read as a stream, and a row leaves it when the row before or after has
+    its token. Tokens of very full slots go around the exchange, so that no shingle
+    of a large group fills one task.
     """
     held = sets.sparkSession.sparkContext.broadcast(counts)
     hot = max(1000, int(8 * counts.mean()))
@@ -261,18 +276,19 @@ def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT)
     def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table_ = held.value
         for batch in batches:
-            tokens, rids, sizes, full = [], [], [], []
+            tokens, rids, sizes, core, full = [], [], [], [], []
             for rid, n, data in zip(batch.column("rid").to_pylist(), batch.column("n").to_pylist(), batch.column("tokens").to_pylist(), strict=True):
                 t = unpack(data)
                 load = table_[_slot(t)]
-                first = np.lexsort((t, load))[: prefix_length(n, percent)]
+                first = np.lexsort((t, load))[: extended_length(n, percent)]
                 tokens.append(t[first])
+                core.append(np.arange(len(first)) < prefix_length(n, percent))
                 full.append(load[first] > hot)
                 rids.append(np.full(len(first), rid, np.int64))
                 sizes.append(np.full(len(first), n, np.int64))
             if tokens:
-                cols = [np.concatenate(x) for x in (tokens, rids, sizes, full)]
-                yield pa.RecordBatch.from_arrays([pa.array(cols[0].astype(np.int64)), *[pa.array(c) for c in cols[1:]]], ["token", "rid", "n", "hot"])
+                cols = [np.concatenate(x) for x in (tokens, rids, sizes, core, full)]
+                yield pa.RecordBatch.from_arrays([pa.array(cols[0].astype(np.int64)), *[pa.array(c) for c in cols[1:]]], ["token", "rid", "n", "core", "hot"])
 
     def repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last: pa.RecordBatch | None = None  # the last row so far, and whether it has left already
@@ -290,11 +306,11 @@ def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT)
             gone = bool(keep[-1]) or (len(t) == 1 and gone)
             yield from joined.filter(pa.array(keep)).to_batches()
 
-    rows = sets.select("rid", "n", "tokens").mapInArrow(prefixes, "token long, rid long, n long, hot boolean")
-    kind = "token long, rid long, n long"
+    rows = sets.select("rid", "n", "tokens").mapInArrow(prefixes, "token long, rid long, n long, core boolean, hot boolean")
+    kind = "token long, rid long, n long, core boolean"
     parts = max(2, int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    cold = rows.where("not hot").select("token", "rid", "n").repartition(parts, "token").sortWithinPartitions("token").mapInArrow(repeated, kind)
-    return cold.unionByName(rows.where("hot").select("token", "rid", "n"))
+    cold = rows.where("not hot").select("token", "rid", "n", "core").repartition(parts, "token").sortWithinPartitions("token").mapInArrow(repeated, kind)
+    return cold.unionByName(rows.where("hot").select("token", "rid", "n", "core"))
 
 
 def _groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Table]:
@@ -353,10 +369,18 @@ def _with_parts(rows: DataFrame, comps: DataFrame | None) -> DataFrame:
     return rows.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("part", F.coalesce("comp", "rid")).drop("comp")
 
 
-def _open_tokens(rows: DataFrame) -> DataFrame:
-    """Tokens whose sets are in different parts, one for each list of sets, with the bytes of their sets."""
-    seen = rows.groupBy("token").agg(F.count("*").alias("m"), F.sum("n").alias("s"), F.min("part").alias("p0"), F.max("part").alias("p1"), F.sum(F.xxhash64("rid").cast("decimal(38,0)")).alias("sig"))
-    return seen.where("p0 <> p1").groupBy("m", "s", "sig").agg(F.min("token").alias("token"))
+def _open_rows(rows: DataFrame, percent: int) -> DataFrame:
+    """Rows (token, rid, n, core, part) that can still link different parts: of tokens in different parts, and of sets with enough of them."""
+    tokens = rows.groupBy("token").agg(F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("token")
+    rows = rows.join(tokens, "token")
+    enough = rows.groupBy("rid", "n").agg(F.count("*").alias("c")).where(f"c >= {needed_shared('n', percent)}").select("rid")
+    return cut(rows.join(enough, "rid"))
+
+
+def _blocks(rows: DataFrame, distinct: bool) -> DataFrame:
+    """(token, m, s): tokens in different parts with the number and the total size of their sets; with ``distinct``, one token for each list of sets."""
+    seen = rows.groupBy("token").agg(F.count("*").alias("m"), F.sum("n").alias("s"), F.min("part").alias("p0"), F.max("part").alias("p1"), F.sum(F.xxhash64("rid").cast("decimal(38,0)")).alias("sig")).where("p0 <> p1")
+    return seen.groupBy("m", "s", "sig").agg(F.min("token").alias("token")) if distinct else seen.select("token", "m", "s")
 
 
 def _cut_blocks(rows: DataFrame, exact: bool) -> DataFrame:
@@ -396,13 +420,15 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     shared = stage(shared_prefixes(sets, slot_counts(sets), percent), "prefixes")
     links, comps = None, None
     for k in range(rounds + 1):
-        rows = _with_parts(shared, comps)
-        open_ = cut(_open_tokens(rows))
-        if open_.isEmpty():
+        rows = _open_rows(_with_parts(shared, comps), percent)
+        if rows.isEmpty():
             break
-        rows = rows.join(open_, "token")
         if k < rounds:  # each set in its largest block only
-            rows = cut(rows.groupBy("rid", "part").agg(F.max(F.struct("m", "token", "s")).alias("top")).select("top.token", "rid", "part", "top.m", "top.s"))
+            top = F.max(F.struct("m", "token", "s")).alias("top")
+            rows = cut(rows.join(_blocks(rows, False), "token").groupBy("rid", "part").agg(top).select("top.token", "rid", "part", "top.m", "top.s"))
+        else:  # all blocks of prefixes proper
+            rows = rows.where("core")
+            rows = rows.join(_blocks(rows, True), "token")
         found = cut(walk_blocks(cut(_cut_blocks(rows, k == rounds)), sets, percent))
         links = found if links is None else links.unionByName(found)
         comps = connected_components(links)
