@@ -114,7 +114,7 @@ def prune_metrics(df: DataFrame, metrics: list[str], method: str = "em", rule: s
     """(metric, cluster, dist, kept) of every metric that varies; all metrics remain stored, only later work takes the kept ones."""
     spark = df.sparkSession
     live, load, _ = metric_factors(df, metrics, method)
-    k = choose_k(load, min(kmax, len(live) - 1), rule)
+    k = choose_k(load, min(kmax, max(2, len(live) // 2 + 1)), rule)
     centres, label, _ = fit_kmeans(load, k)
     rows = [(m, int(c), float(np.linalg.norm(x - centres[c]))) for m, c, x in zip(live, label, load, strict=True)]
     points = spark.createDataFrame(rows, "metric string, cluster int, dist double")

@@ -65,14 +65,17 @@ def silhouette(x: np.ndarray, label: np.ndarray) -> float:
 
 
 def distortion_ratios(inertia: dict[int, float], dim: int) -> dict[int, float]:
-    """The published distortion-ratio statistic: S(k) over its value for uniform data; least at the number of clusters."""
-    out, weight = {1: 1.0}, 1.0
+    """The published distortion-ratio statistic: S(k) over its value for uniform data; least at the number of clusters.
+
+    Once what is left is below a thousandth of the whole, splitting noise says nothing: the ratio is 1 from there.
+    """
+    out, weight, floor = {1: 1.0}, 1.0, 1e-3 * inertia.get(1, 0.0)
     for k in sorted(inertia):
         if k == 1:
             continue
         weight = 1 - 3 / (4 * dim) if k == 2 else weight + (1 - weight) / 6
         before = inertia[k - 1]
-        out[k] = inertia[k] / (weight * before) if before > 1e-12 else 1.0
+        out[k] = inertia[k] / (weight * before) if before > max(floor, 1e-12) else 1.0
     return out
 
 
