@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, stage, table
+from .common import cut, stage, table, unstage
 from .components import connected_components
 from .pieces import slices
 
@@ -337,6 +337,15 @@ def _groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Table]:
 ID_SLOTS, BROADCAST_MEMBERS = 1 << 20, 500_000
 
 
+def _of_ids(sets: DataFrame, ids: DataFrame) -> DataFrame:
+    """Sets whose rid is among ids, and beyond BROADCAST_MEMBERS ids also some others: those that share a slot with one."""
+    if ids.limit(BROADCAST_MEMBERS + 1).count() <= BROADCAST_MEMBERS:
+        return sets.join(F.broadcast(ids), "rid", "left_semi")
+    slot = F.pmod(F.xxhash64("rid"), F.lit(ID_SLOTS)).cast("int")
+    slots = ids.select(slot.alias("slot")).distinct()
+    return sets.withColumn("slot", slot).join(F.broadcast(slots), "slot", "left_semi").drop("slot")
+
+
 def walk_blocks(members: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
     """Links (a, b) within blocks: members are (block, rid, part, side), side null where all members meet each other.
 
@@ -354,12 +363,8 @@ def walk_blocks(members: DataFrame, sets: DataFrame, percent: int = PERCENT) ->
                 yield pa.RecordBatch.from_arrays([pa.array([rids[i] for i, _ in links], pa.int64()), pa.array([rids[j] for _, j in links], pa.int64())], ["a", "b"])
 
     parts = max(2, int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    if members.limit(BROADCAST_MEMBERS + 1).count() <= BROADCAST_MEMBERS:
-        full = sets.select("rid", "tokens").join(F.broadcast(members), "rid")
-    else:
-        slot = F.pmod(F.xxhash64("rid"), F.lit(ID_SLOTS)).cast("int")
-        slots = members.select(slot.alias("slot")).distinct()
-        full = members.join(sets.select("rid", "tokens").withColumn("slot", slot).join(F.broadcast(slots), "slot", "left_semi"), "rid")
+    few = members.limit(BROADCAST_MEMBERS + 1).count() <= BROADCAST_MEMBERS
+    full = sets.select("rid", "tokens").join(F.broadcast(members), "rid") if few else members.join(_of_ids(sets, members.select("rid")).select("rid", "tokens"), "rid")
     return full.select("block", "rid", "part", "side", "tokens").repartition(parts * 2, "block").sortWithinPartitions("block", "rid").mapInArrow(work, "a long, b long")
 
 
@@ -369,12 +374,19 @@ def _with_parts(rows: DataFrame, comps: DataFrame | None) -> DataFrame:
     return rows.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("part", F.coalesce("comp", "rid")).drop("comp")
 
 
+def by_size(rows: DataFrame, percent: int) -> DataFrame:
+    """Tokens told apart by bands of set sizes: a set is in its band and the next, so sets of similar sizes, and few others, meet."""
+    band = F.floor(F.log(F.col("n")) / F.lit(float(np.log(100 / percent))) + 1e-9)
+    rows = rows.withColumn("band", F.explode(F.array(band, band + 1)))
+    return rows.withColumn("token", F.xxhash64("token", "band"))
+
+
 def _open_rows(rows: DataFrame, percent: int) -> DataFrame:
-    """Rows (token, rid, n, core, part) that can still link different parts: of tokens in different parts, and of sets with enough of them."""
+    """Rows (token, rid, n, core, band, part) that can still link different parts: of tokens in different parts, and of sets with enough of them in one band."""
     tokens = rows.groupBy("token").agg(F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("token")
     rows = rows.join(tokens, "token")
-    enough = rows.groupBy("rid", "n").agg(F.count("*").alias("c")).where(f"c >= {needed_shared('n', percent)}").select("rid")
-    return cut(rows.join(enough, "rid"))
+    enough = rows.groupBy("rid", "band", "n").agg(F.count("*").alias("c")).where(f"c >= {needed_shared('n', percent)}").select("rid", "band")
+    return cut(rows.join(enough, ["rid", "band"]))
 
 
 def _blocks(rows: DataFrame, distinct: bool) -> DataFrame:
@@ -411,21 +423,27 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     other. Only id_col and text_col are read. Sets are compared by 48-bit hashes of
     shingles, so a pair's overlap is off by one with a chance of about 1e-9.
     """
-    docs = stage(shingle_sets(df, id_col, text_col, width).withColumn("rid", F.monotonically_increasing_id()), "sets")
+    full = stage(shingle_sets(df, id_col, text_col, width).withColumn("rid", F.monotonically_increasing_id()), "sets")
+    docs = stage(full.drop("tokens"), "docs")
     # equal sets are one node, kept by the row of the smallest rid
     nodes = cut(docs.where("node is not null").groupBy("node").agg(F.min("rid").alias("rid"), F.min("id").alias("id"), F.count("*").alias("copies")))
-    again = cut(docs.where("node is not null").select("rid", "node").join(nodes.where("copies > 1").select("node", F.col("rid").alias("first")), "node").where("rid <> first").select("rid"))
+    again = cut(docs.where("node is not null").join(nodes.where("copies > 1").select("node", F.col("rid").alias("first")), "node").where("rid <> first").select("rid"))
     few = again.limit(BROADCAST_MEMBERS + 1).count() <= BROADCAST_MEMBERS
-    sets = docs.where("node is not null").join(F.broadcast(again) if few else again, "rid", "left_anti").select("rid", "n", "tokens")
+    sets = full.where("node is not null").join(F.broadcast(again) if few else again, "rid", "left_anti").select("rid", "n", "tokens")
     shared = stage(shared_prefixes(sets, slot_counts(sets), percent), "prefixes")
+    # only sets that may link to another are needed from here on
+    rows = _open_rows(by_size(_with_parts(shared, None), percent), percent)
+    sets = stage(_of_ids(sets, cut(rows.select("rid").distinct())), "candidates")
+    unstage(full)
     links, comps = None, None
     for k in range(rounds + 1):
-        rows = _open_rows(_with_parts(shared, comps), percent)
+        if comps is not None:
+            rows = _open_rows(by_size(_with_parts(shared, comps), percent), percent)
         if rows.isEmpty():
             break
         if k < rounds:  # each set in its largest block only
             top = F.max(F.struct("m", "token", "s")).alias("top")
-            rows = cut(rows.join(_blocks(rows, False), "token").groupBy("rid", "part").agg(top).select("top.token", "rid", "part", "top.m", "top.s"))
+            rows = rows.join(_blocks(rows, False), "token").groupBy("rid", "part").agg(top).select("top.token", "rid", "part", "top.m", "top.s")
         else:  # all blocks of prefixes proper
             rows = rows.where("core")
             rows = rows.join(_blocks(rows, True), "token")
