@@ -84,8 +84,8 @@ def hilbert_shards(df: DataFrame, cells: list[Column], tie: list[Column], size:
         raise ValueError(law)
     keyed = df.withColumns({"curve": curve_udf(bits)(F.array(*cells)), "__size": size.cast("long")})
     ranked = running_totals(keyed, [F.col("curve"), *tie], {"__before": "__size"}, rank="__rank")
-    total = keyed.agg(F.count("*").alias("__n"), F.coalesce(F.sum("__size"), F.lit(0)).alias("__bytes"))
-    ranked = ranked.crossJoin(F.broadcast(total))  # one row
+    total = keyed.agg(F.count("*").alias("n"), F.coalesce(F.sum("__size"), F.lit(0)).alias("bytes")).first()
+    ranked = ranked.withColumns({"__n": F.lit(total["n"]).cast("long"), "__bytes": F.lit(total["bytes"]).cast("long")})
     if law == "rows":
         shard = F.expr(f"(__rank * {shards}) div __n")
         return ranked.withColumns({"shard": shard.cast("int"), "slot": F.expr(f"__rank - (({shard_first(shards)}))").cast("long")}).drop("__size", "__before", "__rank", "__n", "__bytes")
