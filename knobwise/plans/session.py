@@ -15,6 +15,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..operators.baselines import latin_hypercube_array
 from ..operators.gp import recommend
@@ -158,4 +159,18 @@ def q_knob_counts(spark, d):
     return out.groupBy("method").agg(F.round(F.min("best"), 4).alias("best"), F.max("knobs").alias("knobs"))
 
 
-QUERIES = {"tuning_session": (q_session, None), "knob_count_study": (q_knob_counts, None)}
+def q_calibration(spark, d):
+    """Expected against realised improvement, per method: mean of both over all periods of some sessions."""
+    out = run_sessions(spark, [(m, o, s) for m in ("history", "cold_start") for o in (0.46, 0.7) for s in (1, 2)], 20)
+    w = Window.partitionBy("session").orderBy("period")
+    gain = out.withColumn("real", F.greatest(F.lag("best").over(w) - F.col("best"), F.lit(0.0))).where("real is not null")
+    return gain.groupBy("method").agg(F.round(F.avg("ei"), 4).alias("expected"), F.round(F.avg("real"), 4).alias("realised"), F.count("*").alias("n"))
+
+
+def q_generation_time(spark, d):
+    """Seconds of mapping and of generating a configuration per period, averaged; the clock differs from run to run."""
+    out = run_sessions(spark, [("dynamic", 0.62, 1), ("history", 0.62, 1)], 15)
+    return out.groupBy("method").agg(F.round(F.avg("map_s"), 3).alias("mapping"), F.round(F.avg("search_s"), 3).alias("generation"))
+
+
+QUERIES = {"ei_calibration": (q_calibration, None), "generation_time": (q_generation_time, None), "tuning_session": (q_session, None), "knob_count_study": (q_knob_counts, None)}

@@ -1,15 +1,19 @@
 """The engine on the given tables: entry, planted truth, plans, streams."""
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from knobwise.fixtures import METRICS, trials
 from knobwise.operators import encode, factor, lasso, mapping, relational
+from knobwise.operators.linalg import moments
+from knobwise.plans import rules
 from knobwise.queries import registered
 from knobwise.sources.repository import Repository
 from knobwise.streaming import readings
+from knobwise.streaming.refresh import Refresher
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
@@ -99,6 +103,30 @@ def test_late_rows_are_left_out_and_restart_adds_nothing(spark, tmp_path):
     assert run() == second
 
 
+def test_refresh_by_batches_equals_one_pass(spark, sf, tmp_path):
+    cols = ["mem", "log", "disc", "latency"]
+    trials(spark, sf).select(*cols, "line").repartition(4).write.parquet(str(tmp_path / "in"))
+    schema = spark.read.parquet(str(tmp_path / "in")).schema
+    r = Refresher(cols[:3], ["latency"])
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    r.follow(stream, str(tmp_path / "cp")).awaitTermination()
+    whole = moments(trials(spark, sf), cols)
+    assert r.last >= 1 and np.allclose(r.total.correlation(), whole.correlation(), atol=1e-9) and r.total.n == whole.n
+    r.update(trials(spark, sf).select(*cols), r.last)  # delivered again
+    assert r.total.n == whole.n and r.ranking(spark).count() > 0
+
+
+def test_rules_choose_by_size(spark, sf):
+    t = trials(spark, sf)
+    exact = t.groupBy("dbms").agg(rules.quantile(t, ["dbms"], "latency", 0.5).alias("q"))
+    sketch = t.groupBy("dbms").agg(rules.quantile(t, ["dbms"], "latency", 0.5, limit=10).alias("q"))
+    a, b = ({r["dbms"]: r["q"] for r in x.collect()} for x in (exact, sketch))
+    assert all(abs(a[k] - b[k]) < 0.02 * a[k] for k in a)
+    assert rules.hot_keys(t, ["dbms"], 0.1).count() == 3 and rules.hot_keys(t, ["trial_key"], 0.01).count() == 0
+    got = {r["dbms"]: r["n"] for r in rules.salted_sum(t, ["dbms"], "latency").collect()}
+    assert got == {r["dbms"]: r["count"] for r in t.groupBy("dbms").count().collect()}
+
+
 def test_asof_join_takes_the_latest_before(spark):
     left = spark.createDataFrame([(1, 5), (1, 10), (2, 1)], "k int, ts int")
     right = spark.createDataFrame([(1, 4, "a"), (1, 10, "b"), (2, 2, "c")], "k int, ts int, v string")
