@@ -3,16 +3,16 @@
 Every text becomes its set of hashed word shingles. Sets are ordered by one global
 order, in which shingles that many texts share come last (their counts are a table
 of fixed size, gathered over all texts); two sets that are similar enough share a
-shingle among the first few of both, the prefix. Texts that share a prefix shingle
-form a block, and within a block the sets are stored in a tree of runs of shingles.
+shingle among the first few of both, the prefix. Within a block of texts that may
+be similar, the sets are stored in a tree of runs of shingles.
 A set walks the tree level by level: overlaps of shared runs are counted once, and
 a branch is left as soon as what remains of the set and of the branch can't reach
 the needed overlap.
 
-Only links between parts that aren't yet connected are looked for. First each text
-joins its largest block, which connects most groups of copies; then exactly those
-blocks are walked that still hold texts of different parts, so no link between
-different parts is lost, and groups of copies are never expanded to pairs. Prefixes
+Sets that prefix shingles connect, over others too, form a family; a family is a
+block, or, if large, some blocks in which its parts meet in pairs. In a block only
+links between parts that aren't connected yet are looked for, so no link between
+different texts is lost, and groups of copies are never expanded to pairs. Prefixes
 are taken twice as long as one common shingle needs: similar sets then share so
 many of them that texts which only have a passage in common drop out by counting.
 """
@@ -26,6 +26,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .common import cut, stage, table, unstage
 from .components import connected_components
@@ -263,9 +264,9 @@ def slot_counts(sets: DataFrame) -> np.ndarray:
 
 
 def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT) -> DataFrame:
-    """(token, rid, n, core): the shingles of longer prefixes that more than one set has there; a token is also kept if its slot is much fuller than most.
+    """(token, rid, n): the shingles of longer prefixes that more than one set has there; a token is also kept if its slot is much fuller than most.
 
-    ``core`` marks those of the prefix proper. One exchange by token; a partition is
+    One exchange by token; a partition is
     sorted and read as a stream, and a row leaves it when the row before or after has
     its token. Tokens of very full slots go around the exchange, so that no shingle
     of a large group fills one task.
@@ -276,19 +277,18 @@ def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT)
     def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table_ = held.value
         for batch in batches:
-            tokens, rids, sizes, core, full = [], [], [], [], []
+            tokens, rids, sizes, full = [], [], [], []
             for rid, n, data in zip(batch.column("rid").to_pylist(), batch.column("n").to_pylist(), batch.column("tokens").to_pylist(), strict=True):
                 t = unpack(data)
                 load = table_[_slot(t)]
                 first = np.lexsort((t, load))[: extended_length(n, percent)]
                 tokens.append(t[first])
-                core.append(np.arange(len(first)) < prefix_length(n, percent))
                 full.append(load[first] > hot)
                 rids.append(np.full(len(first), rid, np.int64))
                 sizes.append(np.full(len(first), n, np.int64))
             if tokens:
-                cols = [np.concatenate(x) for x in (tokens, rids, sizes, core, full)]
-                yield pa.RecordBatch.from_arrays([pa.array(cols[0].astype(np.int64)), *[pa.array(c) for c in cols[1:]]], ["token", "rid", "n", "core", "hot"])
+                cols = [np.concatenate(x) for x in (tokens, rids, sizes, full)]
+                yield pa.RecordBatch.from_arrays([pa.array(cols[0].astype(np.int64)), *[pa.array(c) for c in cols[1:]]], ["token", "rid", "n", "hot"])
 
     def repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last: pa.RecordBatch | None = None  # the last row so far, and whether it has left already
@@ -306,11 +306,11 @@ def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT)
             gone = bool(keep[-1]) or (len(t) == 1 and gone)
             yield from joined.filter(pa.array(keep)).to_batches()
 
-    rows = sets.select("rid", "n", "tokens").mapInArrow(prefixes, "token long, rid long, n long, core boolean, hot boolean")
-    kind = "token long, rid long, n long, core boolean"
+    rows = sets.select("rid", "n", "tokens").mapInArrow(prefixes, "token long, rid long, n long, hot boolean")
+    kind = "token long, rid long, n long"
     parts = max(2, int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    cold = rows.where("not hot").select("token", "rid", "n", "core").repartition(parts, "token").sortWithinPartitions("token").mapInArrow(repeated, kind)
-    return cold.unionByName(rows.where("hot").select("token", "rid", "n", "core"))
+    cold = rows.where("not hot").select("token", "rid", "n").repartition(parts, "token").sortWithinPartitions("token").mapInArrow(repeated, kind)
+    return cold.unionByName(rows.where("hot").select("token", "rid", "n"))
 
 
 def _groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Table]:
@@ -368,12 +368,6 @@ def walk_blocks(members: DataFrame, sets: DataFrame, percent: int = PERCENT) ->
     return full.select("block", "rid", "part", "side", "tokens").repartition(parts * 2, "block").sortWithinPartitions("block", "rid").mapInArrow(work, "a long, b long")
 
 
-def _with_parts(rows: DataFrame, comps: DataFrame | None) -> DataFrame:
-    if comps is None:
-        return rows.withColumn("part", F.col("rid"))
-    return rows.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("part", F.coalesce("comp", "rid")).drop("comp")
-
-
 def by_size(rows: DataFrame, percent: int) -> DataFrame:
     """Tokens told apart by bands of set sizes: a set is in its band and the next, so sets of similar sizes, and few others, meet."""
     band = F.floor(F.log(F.col("n")) / F.lit(float(np.log(100 / percent))) + 1e-9)
@@ -382,38 +376,62 @@ def by_size(rows: DataFrame, percent: int) -> DataFrame:
 
 
 def _open_rows(rows: DataFrame, percent: int) -> DataFrame:
-    """Rows (token, rid, n, core, band, part) that can still link different parts: of tokens in different parts, and of sets with enough of them in one band."""
-    tokens = rows.groupBy("token").agg(F.min("part").alias("p0"), F.max("part").alias("p1")).where("p0 <> p1").select("token")
+    """Rows (token, rid, n, band) of tokens that several sets have, and of sets with enough of them in one band."""
+    tokens = rows.groupBy("token").agg(F.min("rid").alias("r0"), F.max("rid").alias("r1")).where("r0 <> r1").select("token")
     rows = rows.join(tokens, "token")
     enough = rows.groupBy("rid", "band", "n").agg(F.count("*").alias("c")).where(f"c >= {needed_shared('n', percent)}").select("rid", "band")
     return cut(rows.join(enough, ["rid", "band"]))
 
 
-def _blocks(rows: DataFrame, distinct: bool) -> DataFrame:
-    """(token, m, s): tokens in different parts with the number and the total size of their sets; with ``distinct``, one token for each list of sets."""
-    seen = rows.groupBy("token").agg(F.count("*").alias("m"), F.sum("n").alias("s"), F.min("part").alias("p0"), F.max("part").alias("p1"), F.sum(F.xxhash64("rid").cast("decimal(38,0)")).alias("sig")).where("p0 <> p1")
-    return seen.groupBy("m", "s", "sig").agg(F.min("token").alias("token")) if distinct else seen.select("token", "m", "s")
+def _rarest(rows: DataFrame, percent: int) -> DataFrame:
+    """rows with m, the number of sets of their token, without the commonest tokens of each set.
+
+    Two similar sets share needed_shared() tokens at least; if either leaves out fewer
+    than half of that number, whichever they are, one is left that both keep.
+    """
+    m = rows.groupBy("token").agg(F.count("*").alias("m"))
+    order = Window.partitionBy("rid", "band").orderBy(F.desc("m"), "token")
+    out = rows.join(m, "token").withColumn("nth", F.row_number().over(order))
+    return cut(out.where(f"nth > ({needed_shared('n', percent)} - 1) div 2").drop("nth"))
 
 
-def _cut_blocks(rows: DataFrame, exact: bool) -> DataFrame:
-    """Members of blocks of bounded bytes from rows (token, rid, part, m, s).
+def _families(rows: DataFrame) -> DataFrame:
+    """(rid, n, family, s): sets that tokens connect, directly or over others, and the size of their family. Similar sets are in one."""
+    first = rows.groupBy("token").agg(F.min("rid").alias("a"))
+    links = rows.select("token", "rid").join(first, "token").select("a", F.col("rid").alias("b")).where("a <> b").distinct()
+    comps = connected_components(links)
+    members = cut(rows.select("rid", "n").distinct().join(comps, F.col("rid") == F.col("node")).select("rid", "n", F.col("comp").alias("family")))
+    sizes = cut(members.groupBy("family").agg(F.sum("n").alias("s")))
+    return cut(members.join(sizes, "family"))
 
-    A block above the bound is dealt out by a hash of rid. Exact: every two parts
-    meet in a block of their own. Otherwise each part gets the block's first set too.
-    """
-    many = F.ceil(F.col("s") * TOKEN_BYTES / F.lit(BLOCK_BYTES)).cast("int")
-    rows = rows.withColumns({"g": F.greatest(F.lit(1), many)}).withColumn("c", F.pmod(F.xxhash64("rid"), F.col("g")).cast("int"))
-    if exact:
-        other = rows.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
-        low, high = F.least("c", "o"), F.greatest("c", "o")
-        return other.select(F.xxhash64("token", low, high).alias("block"), "rid", "part", F.when(low != high, (F.col("c") == high).cast("int")).alias("side"))
-    first = rows.where("g > 1").groupBy("token").agg(F.min("rid").alias("rid"), F.first("g").alias("g"))
-    first = first.join(rows.select("token", "rid", "part"), ["token", "rid"]).withColumn("c", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
-    both = rows.select("token", "c", "rid", "part").unionByName(first.select("token", "c", "rid", "part")).distinct()
-    return both.select(F.xxhash64("token", "c").alias("block"), "rid", "part", F.lit(None).cast("int").alias("side"))
-
-
-def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT, rounds: int = 2) -> DataFrame:
+
+def _dealt(members: DataFrame, key: str) -> DataFrame:
+    """(block, rid, part, side) from members (key, rid, s): a group above BLOCK_BYTES is dealt out by a hash of rid, and every two of its parts meet in a block."""
+    rows = members.withColumn("g", F.greatest(F.lit(1), F.ceil(F.col("s") * TOKEN_BYTES / F.lit(BLOCK_BYTES))).cast("int"))
+    rows = rows.withColumn("c", F.pmod(F.xxhash64("rid"), F.col("g")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("g") - 1)))
+    low, high = F.least("c", "o"), F.greatest("c", "o")
+    return rows.select(F.xxhash64(key, low, high).alias("block"), "rid", F.col("rid").alias("part"), F.when(low != high, (F.col("c") == high).cast("int")).alias("side"))
+
+
+#: Parts that a family may be dealt to; a larger one is walked by the blocks of its tokens instead.
+FAMILY_PARTS = 16
+
+
+def _members(rows: DataFrame) -> DataFrame:
+    """Blocks in which all similar sets meet: families, and for very large families the sets of each token."""
+    families = _families(rows)
+    small = F.col("s") * TOKEN_BYTES <= FAMILY_PARTS * BLOCK_BYTES
+    out = _dealt(families.where(small), "family")
+    large = families.where(~small).select("rid")
+    if large.isEmpty():
+        return cut(out)
+    rest = rows.join(large, "rid")
+    seen = rest.groupBy("token").agg(F.count("*").alias("k"), F.sum("n").alias("s"), F.sum(F.xxhash64("rid").cast("decimal(38,0)")).alias("sig")).where("k > 1")
+    blocks = seen.groupBy("k", "s", "sig").agg(F.min("token").alias("token"))  # one token for each list of sets
+    return cut(out.unionByName(_dealt(rest.join(blocks, "token").select("token", "rid", "s"), "token")))
+
+
+def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """id_col, n_shingles and component_id for every row of df.
 
     Two texts link when 100 * |common| >= percent * |union| of their shingle sets; a
@@ -432,25 +450,12 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     sets = full.where("node is not null").join(F.broadcast(again) if few else again, "rid", "left_anti").select("rid", "n", "tokens")
     shared = stage(shared_prefixes(sets, slot_counts(sets), percent), "prefixes")
     # only sets that may link to another are needed from here on
-    rows = _open_rows(by_size(_with_parts(shared, None), percent), percent)
-    sets = stage(_of_ids(sets, cut(rows.select("rid").distinct())), "candidates")
+    rows = _rarest(_open_rows(by_size(shared, percent), percent), percent)
+    members = _members(rows)
+    sets = stage(_of_ids(sets, cut(members.select("rid").distinct())), "candidates")
     unstage(full)
-    links, comps = None, None
-    for k in range(rounds + 1):
-        if comps is not None:
-            rows = _open_rows(by_size(_with_parts(shared, comps), percent), percent)
-        if rows.isEmpty():
-            break
-        if k < rounds:  # each set in its largest block only
-            top = F.max(F.struct("m", "token", "s")).alias("top")
-            rows = rows.join(_blocks(rows, False), "token").groupBy("rid", "part").agg(top).select("top.token", "rid", "part", "top.m", "top.s")
-        else:  # all blocks of prefixes proper
-            rows = rows.where("core")
-            rows = rows.join(_blocks(rows, True), "token")
-        found = cut(walk_blocks(cut(_cut_blocks(rows, k == rounds)), sets, percent))
-        links = found if links is None else links.unionByName(found)
-        comps = connected_components(links)
-    named = nodes.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("comp", F.coalesce("comp", "rid")) if comps is not None else nodes.withColumn("comp", F.col("rid"))
+    comps = connected_components(cut(walk_blocks(members, sets, percent)))
+    named = nodes.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("comp", F.coalesce("comp", "rid"))
     named = cut(named.select("node", "comp", "id"))
     ids = cut(named.groupBy("comp").agg(F.min("id").alias("component_id")))
     by_node = cut(named.join(ids, "comp").select("node", "component_id"))
