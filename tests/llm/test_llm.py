@@ -149,8 +149,10 @@ def test_prefix_tree_walk_equals_brute_force():
         assert sorted(tree.walk(s).tolist()) == want
 
 
-def test_large_blocks_are_cut_without_losing_links(spark, monkeypatch):
+@pytest.mark.parametrize("parts", [16, 0])
+def test_large_blocks_are_cut_without_losing_links(spark, monkeypatch, parts):
     monkeypatch.setattr(jaccard_join, "BLOCK_BYTES", 600)
+    monkeypatch.setattr(jaccard_join, "FAMILY_PARTS", parts)
     base = [f"v{i}" for i in range(40)]
     texts = [" ".join(base[:38] + [f"x{i}", f"y{i}"]) for i in range(30)] + [" ".join(base[:20] + [f"z{i}" for i in range(k, k + 20)]) for k in range(10)]
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
