@@ -454,7 +454,9 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     members = _members(rows)
     sets = stage(_of_ids(sets, cut(members.select("rid").distinct())), "candidates")
     unstage(full)
+    unstage(shared)
     comps = connected_components(cut(walk_blocks(members, sets, percent)))
+    unstage(sets)
     named = nodes.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("comp", F.coalesce("comp", "rid"))
     named = cut(named.select("node", "comp", "id"))
     ids = cut(named.groupBy("comp").agg(F.min("id").alias("component_id")))
