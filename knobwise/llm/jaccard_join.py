@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import cut, stage, table, unstage
+from .common import cut, release, stage, table, unstage
 from .components import connected_components
 from .pieces import slices
 
@@ -449,12 +449,14 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     few = again.limit(BROADCAST_MEMBERS + 1).count() <= BROADCAST_MEMBERS
     sets = full.where("node is not null").join(F.broadcast(again) if few else again, "rid", "left_anti").select("rid", "n", "tokens")
     shared = stage(shared_prefixes(sets, slot_counts(sets), percent), "prefixes")
+    release(df.sparkSession)
     # only sets that may link to another are needed from here on
     rows = _rarest(_open_rows(by_size(shared, percent), percent), percent)
     members = _members(rows)
     sets = stage(_of_ids(sets, cut(members.select("rid").distinct())), "candidates")
     unstage(full)
     unstage(shared)
+    release(df.sparkSession)
     comps = connected_components(cut(walk_blocks(members, sets, percent)))
     unstage(sets)
     named = nodes.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("comp", F.coalesce("comp", "rid"))
