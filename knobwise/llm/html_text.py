@@ -3,9 +3,9 @@
 Every page is parsed to its containers, which are scored by the text they hold
 themselves and, less, by that of the containers inside. Each page votes for the
 generalised tag-class path of its best container; the votes of a host are counted
-in Spark, and all pages of the host are extracted again from the winning path. A
-page without that path, or with next to nothing under it, keeps its own best
-container.
+in Spark, and all pages of the host are extracted again from all containers on the
+winning path. A page without that path keeps its own best containers, as does one
+that would lose text of theirs.
 """
 
 from __future__ import annotations
@@ -44,8 +44,12 @@ LEFT_OUT_WORDS = {
 PAGE_LEVEL = {"header"}
 #: Elements whose end tag is often missing, and the start tags that end them.
 ENDS = {"p": {"p", "div", "ul", "ol", "h1", "h2", "h3", "h4", "h5", "h6", "table", "section", "article", "blockquote", "pre", "form"}, "li": {"li"}, "td": {"td", "th", "tr"}, "th": {"td", "th", "tr"}, "tr": {"tr"}, "dd": {"dd", "dt"}, "dt": {"dd", "dt"}, "option": {"option"}}
-#: How much of the best container's text a page must hold under the winning path.
-LEAST_SHARE = 0.2
+#: A container stands for a wider one only with this share of its text; inside an article nothing is left behind.
+LEAST_SHARE = 0.9
+#: What the winning path must hold against own containers that lie elsewhere on the page: there the host's vote tells text from the rest.
+ELSEWHERE_SHARE = 0.2
+#: Elements that hold the whole page, with what surrounds its text.
+WHOLE_PAGE = {"html", "body"}
 
 
 class Page:
@@ -55,22 +59,25 @@ class Page:
         #: Per container: parent, generalised path; -1 is above the root.
         self.parent: list[int] = []
         self.path: list[str] = []
-        #: Per block of text: innermost container, whether it is left out, text.
-        self.blocks: list[tuple[int, bool, str]] = []
+        #: Per block of text: innermost container, whether it is left out, text, whether most of it is links.
+        self.blocks: list[tuple[int, bool, str, bool]] = []
         self._parse(source)
 
     def _parse(self, source: str) -> None:
         stack: list[tuple[str, int, bool, bool, bool]] = []  # tag, and what holds outside it
         container, out, inside, mute = -1, False, False, False  # mute: in an inline element that is left out
         run: list[str] = []
+        link, linked = False, 0  # in a link; characters of links in the run
 
         def end_block() -> None:
+            nonlocal link, linked
             if run:
-                text = "".join(run)
+                raw = "".join(run)
                 run.clear()
-                text = " ".join((html.unescape(text) if "&" in text else text).split())
+                text = " ".join((html.unescape(raw) if "&" in raw else raw).split())
                 if text:
-                    self.blocks.append((container, out, text))
+                    self.blocks.append((container, out, text, 2 * linked > len(raw)))
+            link, linked = False, 0
 
         at, n = 0, len(source)
         while at < n:
@@ -81,11 +88,15 @@ class Page:
                 break
             if m.start() > at and not mute:
                 run.append(source[at : m.start()])
+                if link:
+                    linked += m.start() - at
             at = m.end()
             tag = m[2]
             if tag is None:
                 continue
             tag = tag.lower()
+            if tag == "a":
+                link = not m[1]
             if m[1]:
                 if tag in INLINE:
                     if tag != "br":
@@ -161,38 +172,83 @@ class Page:
     def scores(self) -> list[float]:
         """Text that each container holds, halved with each container in between; articles count more."""
         total = [0.0] * len(self.path)
-        for container, out, text in self.blocks:
+        for container, out, text, _ in self.blocks:
             share = float(len(text))
             while not out and container >= 0 and share >= 1:
                 total[container] += share
                 share /= 2
                 container = self.parent[container]
-        tags = (p.rpartition(">")[2].partition(".")[0] for p in self.path)
-        return [s * (1.5 if t in ("article", "main") else 1.0) for s, t in zip(total, tags, strict=True)]
+        return [x * (1.5 if self._tag(c) in ("article", "main") else 1.0) for c, x in enumerate(total)]
+
+    def _tag(self, container: int) -> str:
+        return self.path[container].rpartition(">")[2].partition(".")[0]
+
+    def _above(self, container: int) -> list[int]:
+        """The container and all around it, innermost first."""
+        out = []
+        while container >= 0:
+            out.append(container)
+            container = self.parent[container]
+        return out
+
+    def prose(self) -> list[int]:
+        """Characters of main text in each container, without blocks of links."""
+        total = [0] * len(self.path)
+        for container, out, text, links in self.blocks:
+            if container >= 0 and not out and not links:
+                total[container] += len(text)
+        for c in range(len(total) - 1, -1, -1):
+            if self.parent[c] >= 0:
+                total[self.parent[c]] += total[c]
+        return total
+
+    def lift(self, container: int) -> int:
+        """The widest container below the page's body that this one can't stand for, as too much text lies beside it."""
+        prose, chain = self.prose(), self._above(container)
+        in_article = [self._tag(c) == "article" for c in chain]
+        for k in range(1, len(chain)):
+            if self._tag(chain[k]) in WHOLE_PAGE:
+                break
+            if prose[container] < (1 if any(in_article[k:]) else LEAST_SHARE) * prose[chain[k]]:
+                container = chain[k]
+        return container
 
-    def within(self, container: int) -> list[str]:
-        """Blocks of main text in the container, in page order."""
+    def within(self, containers: set[int]) -> list[str]:
+        """Blocks of main text in the containers, in page order; of the whole page for none."""
         inside = [False] * len(self.path)
         for i in range(len(self.path)):
-            inside[i] = i == container or (self.parent[i] >= 0 and inside[self.parent[i]])
-        return [t for c, out, t in self.blocks if not out and (container < 0 or (c >= 0 and inside[c]))]
+            inside[i] = i in containers or (self.parent[i] >= 0 and inside[self.parent[i]])
+        return [t for c, out, t, _ in self.blocks if not out and (not containers or (c >= 0 and inside[c]))]
 
     def best(self) -> tuple[int, float]:
-        """The best container (the first of equals) and its score; -1 where there is none."""
+        """The best container (the first of equals), lifted, and its score before; -1 where there is none."""
         s = self.scores()
         at = max(range(len(s)), key=s.__getitem__, default=-1)
-        return (at, s[at]) if at >= 0 and s[at] > 0 else (-1, 0.0)
+        return (self.lift(at), s[at]) if at >= 0 and s[at] > 0 else (-1, 0.0)
+
+    def along(self, path: str, s: list[float]) -> set[int]:
+        """All containers on a path that hold text; what holds them together below the page's body, if text lies beside them."""
+        same = [i for i, p in enumerate(self.path) if p == path and s[i] > 0]
+        if not same:
+            return set()
+        common = self._above(same[0])
+        for i in same[1:]:
+            around = set(self._above(i))
+            common = [c for c in common if c in around]
+        return {self.lift(common[0])} if common and self._tag(common[0]) not in WHOLE_PAGE else set(same)
 
     def extract(self, winner: str | None) -> str:
-        """Main text from the winning path, or from the page's own best container."""
+        """Main text from the winning path, or from the page's own best containers."""
         own, _ = self.best()
-        text = self.within(own)
+        s = self.scores()
+        mine = self.along(self.path[own], s) if own >= 0 else set()
+        text = self.within(mine)
         if winner is not None and (own < 0 or self.path[own] != winner):
-            s = self.scores()
-            same = [i for i, p in enumerate(self.path) if p == winner and s[i] > 0]
-            if same:
-                other = self.within(max(same, key=s.__getitem__))
-                if sum(map(len, other)) >= LEAST_SHARE * sum(map(len, text)):
+            theirs = self.along(winner, s)
+            if theirs:
+                other = self.within(theirs)
+                nested = any(not mine.isdisjoint(self._above(c)) for c in theirs) or any(not theirs.isdisjoint(self._above(c)) for c in mine)
+                if sum(map(len, other)) >= (LEAST_SHARE if nested else ELSEWHERE_SHARE) * sum(map(len, text)):
                     text = other
         return "\n\n".join(text)
 

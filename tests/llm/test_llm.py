@@ -265,6 +265,19 @@ def test_consensus_overrules_a_page_s_own_choice():
     assert page.extract("body>div.main") == "short but right text" and page.extract("body>div.none").startswith("other")
 
 
+def test_pages_keep_all_parts_of_an_article():
+    part = lambda k: f"<p>part {k} " + "word " * 40 + "</p>"
+    tell = lambda source, winner=None: [b.split()[1] for b in html_text.Page(source).extract(winner).split("\n\n")]
+    four = "<body><article><h1>title 0</h1>" + "".join(f"<section>{part(k)}</section>" for k in "1234") + "</article></body>"
+    assert tell(four, "body>article>section") == ["0", "1", "2", "3", "4"]
+    assert tell(f"<body><div class='post'><div class='lead'>{part(1)}</div><div class='more'><p>part 2 {'word ' * 30}</p></div></div></body>") == ["1", "2"]
+    assert tell(f"<body><section>{part(1)}</section><section><p>part 2 {'word ' * 30}</p></section></body>") == ["1", "2"]
+    half = f"<body><div class='post'><div class='lead'>{part(1)}</div>{part(2)}{part(3)}</div></body>"
+    assert tell(half, "body>div.post>div.lead") == ["1", "2", "3"]
+    links = f"<body><div><div class='text'>{part(1)}</div><div class='right'>" + "<p><a href='x'>part 9 other page of this site</a></p>" * 5 + "</div></div></body>"
+    assert tell(links) == ["1"]
+
+
 def test_pieces_equal_the_library_without_dropout_and_decode_with_it(spark, edge, empty):
     import sentencepiece
 
