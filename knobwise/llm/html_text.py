@@ -10,6 +10,7 @@ that would lose text of theirs.
 
 from __future__ import annotations
 
+import functools
 import html
 import re
 from collections.abc import Iterator
@@ -23,7 +24,7 @@ from .common import cut, table
 from .pieces import slices
 
 TOKEN = re.compile(r"<!--.*?(?:--!?>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^\"'>]|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*>", re.S)
-ATTRIBUTE = re.compile(r"\b(class|id|role|hidden|aria-hidden|style)\s*(?:=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?", re.I)
+ATTRIBUTE = re.compile(r"([^\s\"'>/=]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 WORD = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 #: Kinds of elements.
 RAW = {"script", "style", "noscript", "template", "textarea", "iframe", "title", "svg", "math", "object", "noembed", "noframes", "xmp"}
@@ -40,6 +41,16 @@ LEFT_OUT_WORDS = {
     "disqus", "footer", "gdpr", "login", "masthead", "menu", "modal", "nav", "navbar", "navigation", "newsletter", "notice", "notices", "notification", "overlay", "pager", "pagination",
     "popup", "promo", "promoted", "promotion", "recommended", "related", "replies", "respond", "share", "sharing", "sidebar", "signup", "skip", "social", "sponsor", "sponsored", "subscribe", "toolbar", "topbar", "widget",
 }
+#: What may stand beside one of these words in a class or id without changing its sense; has-sidebar, share-price and social-policy are other things.
+BESIDE = {
+    "area", "bar", "block", "blocks", "bottom", "box", "btn", "button", "buttons", "col", "column", "container", "entry", "fixed", "form", "global", "group", "holder", "icon", "icons", "inline", "inner", "item", "items", "js", "left", "link", "links", "list",
+    "main", "mobile", "outer", "page", "panel", "post", "posts", "primary", "right", "secondary", "section", "site", "sticky", "tertiary", "title", "top", "wp", "wrap", "wrapper",
+}
+#: Never left out by what they are called or by being hidden: the page, its text, and headings, whose ids are made from their words.
+STAYS = {"html", "body", "main", "article"}
+HEADINGS = {"h1", "h2", "h3", "h4", "h5", "h6"}
+#: Left out by their kind, unless the page has no text but in them or in what is left out by name.
+AROUND = {"form", "fieldset", "dialog"}
 #: Left out only outside an article or main element, where they belong to the page and not to the text.
 PAGE_LEVEL = {"header"}
 #: Elements whose end tag is often missing, and the start tags that end them.
@@ -52,6 +63,14 @@ ELSEWHERE_SHARE = 0.2
 WHOLE_PAGE = {"html", "body"}
 
 
+@functools.lru_cache(65536)
+def _left_out(name: str, inside: bool) -> bool:
+    """Whether a whole class or id names what is no main text: a word of the list, with nothing beside it but BESIDE, single letters and digits."""
+    words = {w.lower() for w in WORD.findall(name)}
+    named = words & LEFT_OUT_WORDS or (not inside and words & PAGE_LEVEL)
+    return bool(named) and all(w in LEFT_OUT_WORDS or w in PAGE_LEVEL or w in BESIDE or len(w) == 1 for w in words)
+
+
 class Page:
     """Containers of a page and its blocks of text."""
 
@@ -61,9 +80,13 @@ class Page:
         self.path: list[str] = []
         #: Per block of text: innermost container, whether it is left out, text, whether most of it is links.
         self.blocks: list[tuple[int, bool, str, bool]] = []
-        self._parse(source)
+        self._parse(source, True)
+        if self.blocks and all(out for _, out, _, _ in self.blocks):
+            self.parent, self.path, self.blocks = [], [], []
+            self._parse(source, False)
 
-    def _parse(self, source: str) -> None:
+    def _parse(self, source: str, strict: bool) -> None:
+        """Containers and blocks; without ``strict``, names and hiding leave nothing out, and neither do the kinds in AROUND."""
         stack: list[tuple[str, int, bool, bool, bool]] = []  # tag, and what holds outside it
         container, out, inside, mute = -1, False, False, False  # mute: in an inline element that is left out
         run: list[str] = []
@@ -127,7 +150,8 @@ class Page:
                 if tag not in INLINE:
                     end_block()
                 continue
-            names, gone = self._attributes(m[3], inside) if m[3].strip() else ("", False)
+            names, gone = self._attributes(tag, m[3], inside) if m[3].strip() else ("", False)
+            gone = gone and strict
             if tag in INLINE:
                 if gone or mute:
                     stack.append((tag, container, out, inside, mute))
@@ -138,7 +162,7 @@ class Page:
                 _, container, out, inside, mute = self._pop(stack, len(stack) - 1)
             stack.append((tag, container, out, inside, mute))
             inside = inside or tag in ("article", "main")
-            out = out or gone or tag in LEFT_OUT or (tag in PAGE_LEVEL and not inside)
+            out = out or gone or (tag in LEFT_OUT and (strict or tag not in AROUND)) or (tag in PAGE_LEVEL and not inside)
             if tag in CONTAINERS:
                 above = self.path[container] + ">" if container >= 0 else ""
                 self.parent.append(container)
@@ -153,21 +177,23 @@ class Page:
         return state
 
     @staticmethod
-    def _attributes(text: str, inside: bool) -> tuple[str, bool]:
+    def _attributes(tag: str, text: str, inside: bool) -> tuple[str, bool]:
         """Classes for the path, with digits made alike; whether the element is no main text."""
-        classes, gone = "", False
+        classes, gone, seen = "", False, set()
         for name, a, b, c in ATTRIBUTE.findall(text):
             name, value = name.lower(), a or b or c
+            if name in seen:  # the first of equal names counts
+                continue
+            seen.add(name)
             if name == "hidden" or (name == "aria-hidden" and value.lower() == "true") or (name == "style" and re.search(r"display\s*:\s*none", value, re.I)):
                 gone = True
             elif name == "role":
                 gone |= value.lower() in LEFT_OUT_ROLES
             elif name in ("class", "id"):
-                words = {w.lower() for w in WORD.findall(value)}
-                gone |= bool(words & LEFT_OUT_WORDS) or (not inside and bool(words & PAGE_LEVEL))
+                gone |= tag not in HEADINGS and any(_left_out(x, inside) for x in value.split())
                 if name == "class":
                     classes = "".join("." + re.sub(r"\d+", "#", x) for x in sorted(set(value.split())))
-        return classes, gone
+        return classes, gone and tag not in STAYS
 
     def scores(self) -> list[float]:
         """Text that each container holds, halved with each container in between; articles count more."""

@@ -278,6 +278,15 @@ def test_pages_keep_all_parts_of_an_article():
     assert tell(links) == ["1"]
 
 
+def test_names_leave_out_only_what_they_name():
+    text = lambda source: html_text.Page(source).extract(None)
+    for start in ("<body class='has-sidebar'><div>", "<body class='sidebar'><div>", "<body><div id='content' class='with-sidebar'>", "<body><div class='widget'>", "<body><form id='all'><div>", "<body style='display:none'><div>"):
+        assert text(start + "<p>long text of the page</p></div>") == "long text of the page"
+    inner = "<h2 id='social-policy'>Social policy</h2><h2 id='share'>Share</h2><p class='share-price'>price up</p><p data-class='ad'>more</p><p title='the hidden city'>see <a href=\"/hidden-valley\">the valley</a></p>"
+    assert text(f"<body><article>{inner}<p class='share-links'>tweet</p><div class='socialBox'>x</div><p hidden>no</p><p class=ad>buy</p></article>") == "Social policy\n\nShare\n\nprice up\n\nmore\n\nsee the valley"
+    assert text("<body><nav>home</nav><footer>end</footer></body>") == ""
+
+
 def test_pieces_equal_the_library_without_dropout_and_decode_with_it(spark, edge, empty):
     import sentencepiece
 
