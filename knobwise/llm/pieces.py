@@ -3,14 +3,18 @@
 The vocabulary is that of a trained merge-type piece model, read from a path.
 Encoding follows the agenda of such models: of all adjacent pairs that form a
 piece, the one with the best score merges first, the leftmost of equals. With
-dropout, a candidate merge is skipped for good when a keyed hash of the word, the
-variant of the document and the candidate's span falls below the rate, so reruns
-agree, whatever the partitioning, while documents get different segmentations.
+dropout, a candidate merge is skipped for good when a keyed hash of the document's
+id, the word's position in it and the candidate's span falls below the rate, so
+reruns agree, whatever the partitioning, while every occurrence of a word is cut by
+draws of its own.
 
 No piece of these vocabularies runs on from a letter into a word mark, which is
 checked on loading; a text therefore falls into words that are segmented on their
-own, once per variant, many at a time: all words of like length merge in lockstep
-on arrays. Words longer than LONG go through a heap instead.
+own, many at a time: all words of like length merge in lockstep on arrays. Words
+longer than LONG go through a heap instead. What is remembered of a word are its
+segmentations by the set of merges skipped, with the merges that each of them came
+to consider; an occurrence draws for those, and takes one over only if its own
+draws skip the very same.
 """
 
 from __future__ import annotations
@@ -146,6 +150,8 @@ def _symbols(v: Vocabulary, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _spell(v: Vocabulary, symbols: list[int]) -> list[int]:
+    if min(symbols, default=0) >= 0:
+        return symbols
     out: list[int] = []
     for s in symbols:
         if s >= 0:
@@ -156,8 +162,12 @@ def _spell(v: Vocabulary, symbols: list[int]) -> list[int]:
     return out
 
 
-def lockstep(v: Vocabulary, words: list[str], keys: np.ndarray, rate: float) -> list[list[int]]:
-    """Segment words of like length together: in each step every word makes its best merge."""
+def lockstep(v: Vocabulary, words: list[str], keys: np.ndarray, rate: float, gone: np.ndarray | None = None, note: list | None = None) -> list[list[int]]:
+    """Segment words of like length together: in each step every word makes its best merge.
+
+    With ``note``, the merges skipped are those of ``gone`` (sorted codes of word and
+    span) instead of drawn ones, and the codes of all others considered are added to it.
+    """
     flat, lens = _symbols(v, words)
     n, width = len(words), int(lens.max())
     inside = np.arange(width) < lens[:, None]
@@ -172,10 +182,15 @@ def lockstep(v: Vocabulary, words: list[str], keys: np.ndarray, rate: float) ->
         """Piece and rank of the pair at j in row r; rank NEVER without a merge."""
         piece = v.pair(sym[r, j], sym[r, j + 1])
         rank = np.where(piece >= 0, v.order[piece], NEVER)
-        if rate > 0 and len(r):
+        if (rate > 0 or note is not None) and len(r):
             some = np.flatnonzero(piece >= 0)
             rs, js = r[some], j[some]
-            lost = skipped(keys[rs], begin[rs, js], begin[rs, js + 1], begin[rs, js + 2], rate)
+            if note is None:
+                lost = skipped(keys[rs], begin[rs, js], begin[rs, js + 1], begin[rs, js + 2], rate)
+            else:
+                codes = (rows[rs].astype(np.int64) << 21) | begin[rs, js] | (begin[rs, js + 1] << 7) | (begin[rs, js + 2] << 14)
+                lost = gone[np.minimum(np.searchsorted(gone, codes), len(gone) - 1)] == codes if len(gone) else np.zeros(len(codes), bool)
+                note.append(codes[~lost])
             rank[some[lost]] = NEVER
         return piece, rank
 
@@ -247,42 +262,154 @@ def agenda(v: Vocabulary, word: str, key: np.uint64, rate: float) -> list[int]:
     return _spell(v, [s for s in sym if s is not None])
 
 
-def segment(v: Vocabulary, words: list[str], seed: int, rate: float) -> list[bytes]:
-    """Token ids of each word as bytes of int32."""
-    keys = word_keys(words, seed)
-    lens = np.array([len(w) for w in words])
-    out: list = [b""] * len(words)
+def _alike(lens: np.ndarray) -> Iterator[np.ndarray]:
+    """Indexes of words of like length, some at a time."""
     for low, high in ((0, 6), (6, 10), (10, 16), (16, 28), (28, LONG)):
         pick = np.flatnonzero((lens > low) & (lens <= high))
         for k in range(0, len(pick), 20_000):
-            some = pick[k : k + 20_000]
-            for i, ids in zip(some.tolist(), lockstep(v, [words[i] for i in some], keys[some], rate), strict=True):
-                out[i] = np.array(ids, np.int32).tobytes()
+            yield pick[k : k + 20_000]
+
+
+def segment(v: Vocabulary, words: list[str], seed: int, rate: float, keys: np.ndarray | None = None) -> list[bytes]:
+    """Token ids of each word as bytes of int32; the keys of their draws are hashes of the words if not given."""
+    keys = word_keys(words, seed) if keys is None else keys
+    lens = np.array([len(w) for w in words])
+    out: list = [b""] * len(words)
+    for some in _alike(lens):
+        for i, ids in zip(some.tolist(), lockstep(v, [words[i] for i in some], keys[some], rate), strict=True):
+            out[i] = np.array(ids, np.int32).tobytes()
     for i in np.flatnonzero(lens > LONG).tolist():
         out[i] = np.array(agenda(v, words[i], keys[i], rate), np.int32).tobytes()
     return out
 
 
+def doc_key(doc_id, seed: int) -> int:
+    return xxhash.xxh64_intdigest(str(doc_id), seed & (2**63 - 1))
+
+
+def position_keys(docs: list[int], counts: list[int]) -> np.ndarray:
+    """A key for each word of each document, of the document's key and the word's position."""
+    n = np.array(counts, np.int64)
+    position = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+    x = np.repeat(np.array(docs, np.uint64), n) + (position.astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15)
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
 class Encoder:
-    """Encodes texts with a memory of words already segmented."""
+    """Encodes texts with a memory of segmentations: nodes, one per word and set of merges skipped on the way.
+
+    A node holds the word's ids under these skips and the other merges considered. A
+    word's first node has no skips; the child of a node under a mask skips the
+    considered merges of that mask too.
+    """
+
+    #: Most considered merges of a node, as bits of a mask; words with more are segmented on their own.
+    BITS = 62
 
     def __init__(self, v: Vocabulary, seed: int, rate: float):
         self.v, self.seed, self.rate, self.split = v, seed, rate, v.words().findall
-        self.known: dict[int, dict[str, bytes]] = {}
-
-    def encode(self, texts: list[str | None], variants: list[int]) -> list[bytes]:
+        self._forget()
+
+    def _forget(self) -> None:
+        self.known: dict[str, int] = {}
+        self.child: dict[tuple[int, int], int] = {}
+        self.seen: set[tuple[int, int]] = set()
+        self.word: list[str] = []
+        self.ids: list[bytes] = []
+        self.skips: list[np.ndarray] = []
+        self.start, self.count = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.codes = np.zeros(0, np.int32)
+
+    def _add(self, words: list[str], skips: list[np.ndarray]) -> range:
+        """New nodes; count is -1 for words that are always segmented on their own."""
+        lens = np.array([len(w) for w in words])
+        ids: list = [b""] * len(words)
+        count, start, found, total = np.zeros(len(words), np.int64), np.zeros(len(words), np.int64), [self.codes], len(self.codes)
+        for some in _alike(lens):
+            gone = np.sort(np.concatenate([skips[i] | np.int64(k << 21) for k, i in enumerate(some.tolist())]))
+            note = [np.zeros(0, np.int64)]
+            got = lockstep(self.v, [words[i] for i in some], np.zeros(len(some), np.uint64), 0.0, gone, note)
+            for i, x in zip(some.tolist(), got, strict=True):
+                ids[i] = np.array(x, np.int32).tobytes()
+            if self.rate > 0:
+                codes = np.sort(np.concatenate(note))
+                n = np.bincount(codes >> 21, minlength=len(some))
+                count[some], start[some] = np.where(n > self.BITS, -1, n), total + np.cumsum(n) - n
+                found.append((codes & ((1 << 21) - 1)).astype(np.int32))
+                total += len(codes)
+        for i in np.flatnonzero(lens > LONG).tolist():
+            if self.rate > 0:
+                count[i] = -1
+            else:
+                ids[i] = np.array(agenda(self.v, words[i], np.uint64(0), 0.0), np.int32).tobytes()
+        first = len(self.word)
+        self.word += words
+        self.ids += ids
+        self.skips += skips
+        self.start, self.count, self.codes = np.concatenate([self.start, start]), np.concatenate([self.count, count]), np.concatenate(found)
+        return range(first, len(self.word))
+
+    def _walk(self, node: np.ndarray, keys: np.ndarray) -> np.ndarray:
+        """Move each occurrence, in place, to the node of its own draws; those without one, which are to be segmented on their own."""
+        alone = []
+        for k in range(0, len(node), 65_536):
+            at = np.arange(k, min(k + 65_536, len(node)))
+            while len(at):
+                count = self.count[node[at]]
+                alone.append(at[count < 0])
+                at, count = at[count > 0], count[count > 0]
+                if not len(at):
+                    break
+                first = np.cumsum(count) - count
+                bit = np.arange(count.sum()) - np.repeat(first, count)
+                code = self.codes[np.repeat(self.start[node[at]], count) + bit]
+                lost = skipped(np.repeat(keys[at], count), code & 127, (code >> 7) & 127, (code >> 14) & 127, self.rate)
+                mask = np.bitwise_or.reduceat(lost.astype(np.int64) << bit, first)
+                at, mask = at[mask > 0], mask[mask > 0]
+                pairs = list(zip(node[at].tolist(), mask.tolist(), strict=True))
+                wanted = set()
+                for p in pairs:
+                    if p not in self.child:
+                        (wanted if p in self.seen else self.seen).add(p)
+                new = list(wanted)
+                if new:
+                    more = []
+                    for n, m in new:
+                        codes = self.codes[self.start[n] : self.start[n] + self.count[n]]
+                        more.append(np.concatenate([self.skips[n], codes[(m >> np.arange(len(codes))) & 1 > 0]]).astype(np.int64))
+                    self.child.update(zip(new, self._add([self.word[n] for n, _ in new], more), strict=True))
+                to = np.array([self.child.get(p, -1) for p in pairs], np.int64)
+                alone.append(at[to < 0])
+                at, to = at[to >= 0], to[to >= 0]
+                node[at] = to
+        return np.concatenate(alone) if alone else np.zeros(0, np.int64)
+
+    def encode(self, texts: list[str | None], docs: list[int]) -> list[bytes]:
+        """Token ids of each text as bytes of int32; docs holds the keys of the documents."""
         parts = [self.split((MARK + t.replace(MARK, OWN_MARK).replace(" ", MARK)) if t else "") for t in texts]
-        wanted: dict[int, set[str]] = {}
-        for p, k in zip(parts, variants, strict=True):
-            wanted.setdefault(k, set()).update(p)
-        for k, words in wanted.items():
-            known = self.known.setdefault(k, {})
-            new = [w for w in words if w not in known]
-            if len(known) + len(new) > REMEMBERED // max(1, len(self.known)):
-                known.clear()
-                new = list(words)
-            known.update(zip(new, segment(self.v, new, self.seed + k, self.rate), strict=True))
-        return [b"".join(map(self.known[k].__getitem__, p)) for p, k in zip(parts, variants, strict=True)]
+        if len(self.word) > REMEMBERED or len(self.seen) > 2 * REMEMBERED:
+            self._forget()
+        new = [w for w in set().union(*parts) if w not in self.known]
+        if new:
+            none = np.zeros(0, np.int64)
+            self.known.update(zip(new, self._add(new, [none] * len(new)), strict=True))
+        flat = [w for p in parts for w in p]
+        node = np.array([self.known[w] for w in flat], np.int64)
+        alone, own = np.zeros(0, np.int64), []
+        if self.rate > 0:
+            keys = position_keys(docs, [len(p) for p in parts])
+            alone = self._walk(node, keys)
+            own = segment(self.v, [flat[i] for i in alone.tolist()], self.seed, self.rate, keys[alone])
+        got = [self.ids[n] for n in node.tolist()]
+        for i, ids in zip(alone.tolist(), own, strict=True):
+            got[i] = ids
+        out, at = [], 0
+        for p in parts:
+            out.append(b"".join(got[at : at + len(p)]))
+            at += len(p)
+        return out
 
     def decode(self, ids: np.ndarray) -> bytes:
         """UTF-8 of the text behind the ids; the mark put before it is taken off."""
@@ -315,15 +442,11 @@ def slices(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordB
         yield batch.slice(begin)
 
 
-def variant_of(doc_id, seed: int, variants: int) -> int:
-    return xxhash.xxh64_intdigest(str(doc_id), seed) % variants
-
-
-def encode_pieces(df: DataFrame, model_path: str = MODEL, seed: int = 0, dropout: float = 0.1, variants: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def encode_pieces(df: DataFrame, model_path: str = MODEL, seed: int = 0, dropout: float = 0.1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id_col, token_ids array<int>, n_tokens and lossless (the ids decode to the very text).
 
-    A document's variant of the dropout key is a hash of its id below ``variants``;
-    dropout 0 gives the model's usual segmentation. Null and empty texts give no
+    Dropout is drawn anew for each word of each document, from the seed, the id and
+    the word's position; dropout 0 gives the model's usual segmentation. Null and empty texts give no
     tokens and count as lossless. A text of any length is encoded whole. Rows are
     independent of each other; no shuffle. The model file is read on the driver and
     broadcast (half a megabyte for 32,000 pieces).
@@ -337,7 +460,7 @@ def encode_pieces(df: DataFrame, model_path: str = MODEL, seed: int = 0, dropout
             for batch in slices(whole, "text", SLICE_BYTES):
                 texts = batch.column("text").to_pylist()
                 ids = batch.column("id")
-                got = [np.frombuffer(b, np.int32) for b in enc.encode(texts, [variant_of(i, seed, variants) for i in ids.to_pylist()])]
+                got = [np.frombuffer(b, np.int32) for b in enc.encode(texts, [doc_key(i, seed) for i in ids.to_pylist()])]
                 counts = np.array([len(g) for g in got], np.int32)
                 same = [enc.decode(g) == (t or "").encode() for g, t in zip(got, texts, strict=True)]
                 offsets = np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)

@@ -314,6 +314,22 @@ def test_pieces_equal_the_library_without_dropout_and_decode_with_it(spark, edge
     assert pieces.encode_pieces(empty).count() == 0
 
 
+def test_pieces_are_drawn_for_each_document_and_position(spark):
+    with open(pieces.MODEL, "rb") as f:
+        v = pieces.Vocabulary.load(f.read())
+    enc = pieces.Encoder(v, 0, 0.3)
+    texts = ["reading unbelievable reading a " + "x" * 90 + " reading"] * 30 + ["unbelievable comprehension"] * 30
+    docs = [pieces.doc_key(i, 0) for i in range(len(texts))]
+    for _ in range(3):  # what is remembered changes nothing
+        for t, d, got in zip(texts, docs, enc.encode(texts, docs), strict=True):
+            words = [pieces.MARK + w for w in t.split()]
+            keys = pieces.position_keys([d], [len(words)])
+            assert np.frombuffer(got, np.int32).tolist() == [x for w, k in zip(words, keys, strict=True) for x in pieces.naive(v, w, k, 0.3)]
+    assert enc.child
+    df = spark.createDataFrame([(i, "unbelievable") for i in range(200)], "doc_id long, text string")
+    assert len({tuple(r["token_ids"]) for r in pieces.encode_pieces(df, dropout=0.3).collect()}) > 4
+
+
 def test_quality_on_held_out_documents(spark, sf, edge, empty):
     out = queries()["op10_quality"](spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").where("held_out").collect()
     assert sum(r["predicted"] == r["quality"] for r in out) >= 0.85 * len(out) and all(0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.3) for r in out)
