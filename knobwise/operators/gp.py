@@ -131,7 +131,7 @@ def ascend(gp: Posterior, best: float, start: np.ndarray, steps: int = 100, tol:
 
 
 def optimise(starts: DataFrame, gp: Posterior, best: float, knobs: list[str], steps: int = 100, tasks: int = 8) -> DataFrame:
-    """Searches of many starts in parallel: the factorised process (a capped number of points) is broadcast, starts are dealt out, and each task climbs its share together."""
+    """Searches of many starts in parallel: the factorised process (the square of the distinct configurations) is broadcast, starts are dealt out, and each task climbs its share together."""
     held = starts.sparkSession.sparkContext.broadcast((gp.x, gp.y, gp.lower, gp.alpha, gp.scale, gp.variance))
 
     def climb(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -161,22 +161,17 @@ class Recommendation:
     relative: float = 0.0
 
 
-def recommend(x: np.ndarray, y: np.ndarray, tried: np.ndarray, seed: int, n_best: int = 3, ratio: int = 10, untried_noise: float = 1.0, tried_noise: float = 0.1, scale=0.5, cap: int = 600, snap=None) -> Recommendation:
+def recommend(x: np.ndarray, y: np.ndarray, tried: np.ndarray, seed: int, n_best: int = 3, ratio: int = 10, untried_noise: float = 1.0, tried_noise: float = 0.1, scale=0.5, snap=None) -> Recommendation:
     """One step on arrays: standardize the target, fit, climb from the best points and ten times as many random ones, take the best.
 
-    Beyond ``cap`` points all of this session stay, with the best and an even share of the rest.
+    All points are learnt from. Repeats of a configuration enter as their mean with the
+    noise divided by their number, which gives the same posterior as one by one; memory
+    grows with the square of the distinct configurations.
     """
-    if len(y) > cap:
-        own, rest = np.flatnonzero(tried), np.flatnonzero(~tried)
-        own = own[-cap:]
-        room = max(0, cap - len(own))
-        rest = rest[np.argsort(y[rest], kind="stable")]
-        rest = np.concatenate([rest[: room // 2], rest[room // 2 :][:: max(1, (len(rest) - room // 2) // max(1, room - room // 2))]])[:room]
-        at = np.concatenate([own, rest]).astype(int)
-        x, y, tried = x[at], y[at], tried[at]
     m, s = y.mean(), max(float(y.std()), 1e-9)
     z = (y - m) / s
-    gp = Posterior(x, z, noise_vector(tried, untried_noise, tried_noise), scale)
+    points, at, n = np.unique(np.column_stack([x, tried]), axis=0, return_inverse=True, return_counts=True)
+    gp = Posterior(points[:, :-1], np.bincount(at.ravel(), z) / n, noise_vector(points[:, -1] > 0, untried_noise, tried_noise) / n, scale)
     best = float(z[tried].min()) if tried.any() else float(z.min())
     rng = np.random.default_rng(seed)
     pool = x[tried] if tried.any() else x

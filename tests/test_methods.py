@@ -157,3 +157,20 @@ def test_other_ways_to_tune_end():
     assert len(path) == 30 and path[-1] < path[0] and all(b <= a for a, b in zip(path, path[1:], strict=False))
     settings, rounds = iterate_advisor({"mem": 0.2, "log": 0.2, "disc": 0.5, "tax": 0.2}, lambda s: {"pages_read": 1000 * (1.2 - s["mem"])})
     assert settings["mem"] > 0.6 and rounds < 20
+
+
+def test_recommendation_learns_from_every_trial(monkeypatch):
+    rng = np.random.default_rng(1)
+    x = rng.random((1400, 2))
+    x[700:1000] = x[400:700]  # repeats
+    tried = np.arange(1400) < 700
+    y = 10 + x.sum(axis=1) + rng.normal(0, 0.1, 1400)
+    y[0] = 1.0  # the best trial of the session is its oldest
+    held, climb = {}, gp.ascend
+    monkeypatch.setattr(gp, "ascend", lambda model, best, starts, *a: held.update(model=model, best=best, starts=starts) or climb(model, best, starts, *a))
+    gp.recommend(x, y, tried, 3)
+    z = (y - y.mean()) / y.std()
+    whole = gp.Posterior(x, z, gp.noise_vector(tried))
+    at = rng.random((20, 2))
+    assert held["best"] == pytest.approx(z[0]) and np.array_equal(held["starts"][0], x[0])
+    assert np.allclose(held["model"].predict(at), whole.predict(at), atol=1e-5)
