@@ -4,6 +4,9 @@ from pathlib import Path
 
 import pytest
 
+# One thread for the linear algebra of small matrices: its thread pool can hang in a process that has forked.
+for name in ("OPENBLAS_NUM_THREADS", "OMP_NUM_THREADS", "MKL_NUM_THREADS"):
+    os.environ.setdefault(name, "1")
 sys.path.insert(0, str(Path(__file__).resolve().parents[1]))
 SF = os.environ.get("TEST_SF_DIR", "/root/testdata/sf0.001")
 
