@@ -26,6 +26,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -38,8 +39,8 @@ MARK = "▁"
 OWN_MARK = "\udfff"
 NEVER = np.int32(2**31 - 1)
 LONG = 64
-#: Words that a worker remembers, and bytes of text that it handles at a time.
-REMEMBERED, SLICE_BYTES = 400_000, 4 << 20
+#: Segmentations that a worker remembers, and bytes of text that it handles at a time.
+REMEMBERED, SLICE_BYTES = 400_000, 2 << 20
 
 
 @dataclass
@@ -53,6 +54,9 @@ class Vocabulary:
     probes: int
     order: np.ndarray
     raw: list[bytes]
+    raw_bytes: np.ndarray
+    raw_at: np.ndarray
+    raw_n: np.ndarray
     alone: str
 
     @staticmethod
@@ -87,7 +91,8 @@ class Vocabulary:
         raw = [p.replace(MARK, " ").encode() if ok else b"" for ok, p in zip(plain, pieces, strict=True)]
         for b, i in enumerate(byte_id):
             raw[i] = bytes([b])
-        return Vocabulary(char_id, byte_id, merged, keys, probes, order, raw, alone)
+        raw_n = np.array([len(x) for x in raw])
+        return Vocabulary(char_id, byte_id, merged, keys, probes, order, raw, np.frombuffer(b"".join(raw), np.uint8), np.cumsum(raw_n) - raw_n, raw_n, alone)
 
     def pair(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Ids of the pieces that a and b form together, -1 where there is none."""
@@ -107,10 +112,6 @@ class Vocabulary:
             todo = todo[~hit & (got != -1)]
         return out
 
-    def words(self) -> re.Pattern:
-        """Splits a marked text into words that no piece crosses."""
-        return re.compile(f"[{self.alone}]|{MARK}*[^{MARK}{self.alone}]+|{MARK}+" if self.alone else f"{MARK}*[^{MARK}]+|{MARK}+")
-
 
 def _slot(key: np.ndarray, size: int) -> np.ndarray:
     mixed = key.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
@@ -130,23 +131,32 @@ def _hash_table(pairs: list[tuple[int, int, int]]) -> tuple[np.ndarray, np.ndarr
     return keys, merged, longest
 
 
+def span_mix(start: np.ndarray, middle: np.ndarray, end: np.ndarray) -> np.ndarray:
+    return (start.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)) ^ (middle.astype(np.uint64) * np.uint64(0xA0761D6478BD642F)) ^ (end.astype(np.uint64) * np.uint64(0xE7037ED1A0B428DB))
+
+
+def drawn(x: np.ndarray, rate: float) -> np.ndarray:
+    """Whether a merge is dropped, from the word's key mixed with the span; changes x."""
+    x ^= x >> np.uint64(32)
+    x *= np.uint64(0xBF58476D1CE4E5B9)
+    x ^= x >> np.uint64(29)
+    x *= np.uint64(0x94D049BB133111EB)
+    return (x >> np.uint64(11)) < np.uint64(int(rate * (1 << 53)))
+
+
 def skipped(word_key: np.ndarray, start: np.ndarray, middle: np.ndarray, end: np.ndarray, rate: float) -> np.ndarray:
     """Whether the merge of characters start..middle with middle..end is dropped: a keyed hash below the rate."""
-    x = word_key ^ (start.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)) ^ (middle.astype(np.uint64) * np.uint64(0xA0761D6478BD642F)) ^ (end.astype(np.uint64) * np.uint64(0xE7037ED1A0B428DB))
-    x = (x ^ (x >> np.uint64(32))) * np.uint64(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> np.uint64(29))) * np.uint64(0x94D049BB133111EB)
-    return (x >> np.uint64(11)) < np.uint64(int(rate * (1 << 53)))
+    return drawn(word_key ^ span_mix(start, middle, end), rate)
 
 
 def word_keys(words: list[str], seed: int) -> np.ndarray:
     return np.array([xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"), seed & (2**63 - 1)) for w in words], np.uint64)
 
 
-def _symbols(v: Vocabulary, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """Ids of all characters of the words, one after another; unknown characters as -2 - code point."""
-    points = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
+def _symbols(v: Vocabulary, points: np.ndarray) -> np.ndarray:
+    """Ids of characters; unknown ones as -2 - code point."""
     ids = v.char_id[points]
-    return np.where(ids >= 0, ids, (-2 - points).astype(np.int32)), np.array([len(w) for w in words])
+    return np.where(ids >= 0, ids, (-2 - points).astype(np.int32))
 
 
 def _spell(v: Vocabulary, symbols: list[int]) -> list[int]:
@@ -162,76 +172,97 @@ def _spell(v: Vocabulary, symbols: list[int]) -> list[int]:
     return out
 
 
-def lockstep(v: Vocabulary, words: list[str], keys: np.ndarray, rate: float, gone: np.ndarray | None = None, note: list | None = None) -> list[list[int]]:
+#: Place of a character that an earlier one of its piece has taken over.
+TAKEN = np.int32(-1)
+
+
+def lockstep(v: Vocabulary, flat: np.ndarray, lens: np.ndarray, keys: np.ndarray, rate: float, gone: np.ndarray | None = None, note: list | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Segment words of like length together: in each step every word makes its best merge.
 
+    ``flat`` holds the symbols of all words; the result is the same, merged, with the
+    number of symbols of each word. A word's symbols stay where their first character
+    is, with links to their neighbours, so a step touches the merged places only.
     With ``note``, the merges skipped are those of ``gone`` (sorted codes of word and
     span) instead of drawn ones, and the codes of all others considered are added to it.
     """
-    flat, lens = _symbols(v, words)
-    n, width = len(words), int(lens.max())
+    n, width = len(lens), int(lens.max())
+    lens = lens.astype(np.int32)
     inside = np.arange(width) < lens[:, None]
-    sym = np.full((n, width), -1, np.int32)
+    sym = np.full((n, width), TAKEN, np.int32)
     sym[inside] = flat
-    begin = np.tile(np.arange(width + 1, dtype=np.int32), (n, 1))
-    begin = np.minimum(begin, lens[:, None].astype(np.int32))
-    rows = np.arange(n)
-    done: list = [None] * n
-
-    def candidates(r: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Piece and rank of the pair at j in row r; rank NEVER without a merge."""
-        piece = v.pair(sym[r, j], sym[r, j + 1])
-        rank = np.where(piece >= 0, v.order[piece], NEVER)
+    place = np.arange(width, dtype=np.int32)
+    right = np.tile(place + 1, (n, 1)).ravel()
+    left = np.tile(place - 1, (n, 1)).ravel()
+    piece, rank = np.full(n * width, -1, np.int32), np.full((n, width), NEVER, np.int32)
+    sym, ranks = sym.ravel(), rank.ravel()
+
+    def offer(r: np.ndarray, i: np.ndarray) -> None:
+        """Look up the pair that starts at place i of row r, where a next symbol is."""
+        f = r * width + i
+        j = right[f]
+        got = v.pair(sym[f], sym[r * width + j])
+        piece[f] = got
+        order = np.where(got >= 0, v.order[got], NEVER)
         if (rate > 0 or note is not None) and len(r):
-            some = np.flatnonzero(piece >= 0)
-            rs, js = r[some], j[some]
+            some = np.flatnonzero(got >= 0)
+            rs, start, middle = r[some], i[some], j[some]
+            end = right[rs * width + middle]
             if note is None:
-                lost = skipped(keys[rs], begin[rs, js], begin[rs, js + 1], begin[rs, js + 2], rate)
+                lost = skipped(keys[rs], start, middle, end, rate)
             else:
-                codes = (rows[rs].astype(np.int64) << 21) | begin[rs, js] | (begin[rs, js + 1] << 7) | (begin[rs, js + 2] << 14)
+                codes = (rs.astype(np.int64) << 21) | start | (middle << 7) | (end << 14)
                 lost = gone[np.minimum(np.searchsorted(gone, codes), len(gone) - 1)] == codes if len(gone) else np.zeros(len(codes), bool)
                 note.append(codes[~lost])
-            rank[some[lost]] = NEVER
-        return piece, rank
+            order[some[lost]] = NEVER
+        ranks[f] = order
 
-    piece = np.full((n, max(1, width - 1)), -1, np.int32)
-    rank = np.full((n, max(1, width - 1)), NEVER, np.int32)
     if width > 1:
-        r, j = np.nonzero(inside[:, 1:])
-        piece[r, j], rank[r, j] = candidates(r, j)
-    cols = np.arange(width)
-    while len(rows):
-        at = rank.argmin(axis=1)
-        here = np.arange(len(rows))
-        open_ = rank[here, at] < NEVER
-        if not open_.all():
-            for i in np.flatnonzero(~open_).tolist():
-                done[rows[i]] = sym[i, : lens[i]].tolist()
-            rows, sym, begin, piece, rank, lens, keys, at = rows[open_], sym[open_], begin[open_], piece[open_], rank[open_], lens[open_], keys[open_], at[open_]
-            here = np.arange(len(rows))
-            if not len(rows):
-                break
-        sym[here, at] = piece[here, at]
-        # close the gap right of the merged pair
-        after = cols[None, : width - 1] > at[:, None]
-        sym[:, :-1] = np.where(after, sym[:, 1:], sym[:, :-1])
-        begin[:, 1:-1] = np.where(cols[None, : width - 1] >= at[:, None], begin[:, 2:], begin[:, 1:-1])
-        if width > 2:
-            shift = cols[None, : width - 2] > at[:, None]
-            piece[:, :-1] = np.where(shift, piece[:, 1:], piece[:, :-1])
-            rank[:, :-1] = np.where(shift, rank[:, 1:], rank[:, :-1])
-        lens = lens - 1
-        sym[here, lens] = -1
-        rank[here, np.minimum(lens - 1, rank.shape[1] - 1)] = NEVER
-        for j in (at - 1, at):
-            ok = np.flatnonzero((j >= 0) & (j + 1 < lens))
-            piece[ok, j[ok]], rank[ok, j[ok]] = candidates(ok, j[ok])
-    return [_spell(v, s) for s in done]
-
-
-def agenda(v: Vocabulary, word: str, key: np.uint64, rate: float) -> list[int]:
-    """One word of any length with a heap of candidate merges, best score first, then leftmost."""
-    flat, _ = _symbols(v, [word])
+        offer(*np.nonzero(inside[:, 1:]))
+    live = np.arange(n)
+    while len(live):
+        some = rank[live] if len(live) < n else rank
+        at = some.argmin(axis=1)
+        open_ = some[np.arange(len(live)), at] < NEVER
+        live, at = live[open_], at[open_]
+        f = live * width + at
+        j = right[f].astype(np.int64)
+        g = live * width + j
+        sym[f], sym[g], ranks[g] = piece[f], TAKEN, NEVER
+        after = right[g]
+        right[f] = after
+        more = after < lens[live]
+        left[(live * width + after)[more]] = at[more]
+        ranks[f[~more]] = NEVER
+        before = left[f]
+        led = before >= 0
+        offer(np.concatenate([live[more], live[led]]), np.concatenate([at[more], before[led].astype(np.int64)]))
+    kept = sym != TAKEN
+    return sym[kept], kept.reshape(n, width).sum(axis=1)
+
+
+def runs(at: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """The places at..at+n of all runs, one after another."""
+    ends = np.cumsum(n)
+    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(at - (ends - n), n)
+
+
+def spell(v: Vocabulary, flat: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Symbols of words with unknown characters replaced by their byte pieces."""
+    odd = np.flatnonzero(flat < 0)
+    if not len(odd):
+        return flat, counts
+    codes, which = np.unique(flat[odd], return_inverse=True)
+    spelt = [v.byte_id[list((MARK if -2 - c == ord(OWN_MARK) else chr(-2 - c)).encode())] for c in codes.tolist()]
+    sizes = np.array([len(x) for x in spelt])
+    n, at = np.ones(len(flat), np.int64), np.arange(len(flat))
+    n[odd], at[odd] = sizes[which], len(flat) + (np.cumsum(sizes) - sizes)[which]
+    owner = np.repeat(np.arange(len(counts)), counts)
+    return np.concatenate([flat, *spelt])[runs(at, n)], np.bincount(owner, n, len(counts)).astype(np.int64)
+
+
+def agenda(v: Vocabulary, word: str | np.ndarray, key: np.uint64, rate: float) -> list[int]:
+    """One word (text or code points) of any length with a heap of candidate merges, best score first, then leftmost."""
+    flat = _symbols(v, code_points([word]) if isinstance(word, str) else word)
     sym, n = flat.tolist(), len(flat)
     right, left = list(range(1, n + 1)), list(range(-1, n - 1))
     end = list(range(1, n + 1))
@@ -270,17 +301,34 @@ def _alike(lens: np.ndarray) -> Iterator[np.ndarray]:
             yield pick[k : k + 20_000]
 
 
-def segment(v: Vocabulary, words: list[str], seed: int, rate: float, keys: np.ndarray | None = None) -> list[bytes]:
-    """Token ids of each word as bytes of int32; the keys of their draws are hashes of the words if not given."""
-    keys = word_keys(words, seed) if keys is None else keys
-    lens = np.array([len(w) for w in words])
-    out: list = [b""] * len(words)
+def segment_points(v: Vocabulary, points: np.ndarray, lens: np.ndarray, keys: np.ndarray, rate: float) -> tuple[np.ndarray, np.ndarray]:
+    """Token ids, one word after another, and their number for words given as code points in a row; each draws by its key."""
+    begin = np.cumsum(lens) - lens
+    got, owners, sizes = [np.zeros(0, np.int32)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
     for some in _alike(lens):
-        for i, ids in zip(some.tolist(), lockstep(v, [words[i] for i in some], keys[some], rate), strict=True):
-            out[i] = np.array(ids, np.int32).tobytes()
+        flat, counts = spell(v, *lockstep(v, _symbols(v, points[runs(begin[some], lens[some])]), lens[some], keys[some], rate))
+        got.append(flat)
+        owners.append(some)
+        sizes.append(counts)
     for i in np.flatnonzero(lens > LONG).tolist():
-        out[i] = np.array(agenda(v, words[i], keys[i], rate), np.int32).tobytes()
-    return out
+        ids = np.array(agenda(v, points[begin[i] : begin[i] + lens[i]], keys[i], rate), np.int32)
+        got.append(ids)
+        owners.append(np.array([i]))
+        sizes.append(np.array([len(ids)]))
+    owner, size = np.concatenate(owners), np.concatenate(sizes)
+    at, n = np.zeros(len(lens), np.int64), np.zeros(len(lens), np.int64)
+    at[owner], n[owner] = np.cumsum(size) - size, size
+    return np.concatenate(got)[runs(at, n)], n
+
+
+def code_points(texts: list[str]) -> np.ndarray:
+    return np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
+
+
+def segment(v: Vocabulary, words: list[str], seed: int, rate: float) -> list[bytes]:
+    """Token ids of each word as bytes of int32; the keys of their draws are hashes of the words."""
+    ids, n = segment_points(v, code_points(words), np.array([len(w) for w in words]), word_keys(words, seed), rate)
+    return [x.tobytes() for x in np.split(ids, np.cumsum(n)[:-1])]
 
 
 def doc_key(doc_id, seed: int) -> int:
@@ -297,124 +345,254 @@ def position_keys(docs: list[int], counts: list[int]) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+class Ragged:
+    """Runs of values of growing number, in one array."""
+
+    def __init__(self, kind: type):
+        self.data, self.at, self.n, self.used = np.zeros(1024, kind), np.zeros(0, np.int64), np.zeros(0, np.int64), 0
+
+    def add(self, flat: np.ndarray, n: np.ndarray) -> None:
+        while self.used + len(flat) > len(self.data):
+            self.data = np.concatenate([self.data, np.zeros_like(self.data)])
+        self.data[self.used : self.used + len(flat)] = flat
+        self.at, self.n = np.concatenate([self.at, self.used + np.cumsum(n) - n]), np.concatenate([self.n, n])
+        self.used += len(flat)
+
+    def take(self, i: np.ndarray) -> np.ndarray:
+        return self.data[runs(self.at[i], self.n[i])]
+
+    def keep(self, i: np.ndarray) -> None:
+        flat, n = self.take(i), self.n[i]
+        self.__init__(self.data.dtype.type)
+        self.add(flat, n)
+
+
+class Places:
+    """64-bit keys (not 0) to places, by open addressing on arrays."""
+
+    def __init__(self, room: int):
+        self.keys, self.values = np.zeros(room, np.uint64), np.full(room, -1, np.int32)
+        self.shift, self.mask = np.uint64(64 - (room.bit_length() - 1)), room - 1
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The places of keys, -1 for those not there."""
+        at = (keys >> self.shift).astype(np.int64)
+        got = self.keys[at]
+        out = np.where(got == keys, self.values[at], np.int32(-1))
+        todo = np.flatnonzero((got != keys) & (got != 0))
+        while len(todo):
+            at[todo] = (at[todo] + 1) & self.mask
+            got = self.keys[at[todo]]
+            hit = got == keys[todo]
+            out[todo[hit]] = self.values[at[todo[hit]]]
+            todo = todo[~hit & (got != 0)]
+        return out
+
+    def put(self, keys: np.ndarray, values: np.ndarray) -> None:
+        """Add distinct keys that are not there yet."""
+        at, todo = (keys >> self.shift).astype(np.int64), np.arange(len(keys))
+        while len(todo):
+            free = todo[self.keys[at[todo]] == 0]
+            self.keys[at[free]] = keys[free]  # of several on one place the last stays
+            todo = todo[self.keys[at[todo]] != keys[todo]]
+            at[todo] = (at[todo] + 1) & self.mask
+        self.values[at] = values
+
+
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    x ^= x >> np.uint64(31)
+    return np.maximum(x, np.uint64(1))
+
+
 class Encoder:
     """Encodes texts with a memory of segmentations: nodes, one per word and set of merges skipped on the way.
 
     A node holds the word's ids under these skips and the other merges considered. A
     word's first node has no skips; the child of a node under a mask skips the
-    considered merges of that mask too.
+    considered merges of that mask too. Only what is met a second time becomes a node,
+    and beyond REMEMBERED nodes the half that was used least is forgotten. Nodes are
+    found by 64-bit hashes of word and masks; texts that don't decode to
+    themselves, for two words of one hash, are encoded without the memory.
     """
 
     #: Most considered merges of a node, as bits of a mask; words with more are segmented on their own.
     BITS = 62
+    #: Bits of hashes for what was met before, and how many occurrences draw at a time.
+    SEEN, CHUNK = 22, 1 << 14
 
     def __init__(self, v: Vocabulary, seed: int, rate: float):
-        self.v, self.seed, self.rate, self.split = v, seed, rate, v.words().findall
-        self._forget()
+        self.v, self.seed, self.rate = v, seed, rate
+        self.key, self.hits, self.child = np.zeros(0, np.uint64), np.zeros(0, np.int64), 0
+        self.points, self.ids, self.spans, self.mixes, self.skips = Ragged(np.int64), Ragged(np.int32), Ragged(np.int32), Ragged(np.uint64), Ragged(np.int32)
+        self.places = Places(1 << (2 * REMEMBERED - 1).bit_length())
+        self.seen, self.marked = np.zeros(1 << self.SEEN, bool), 0
+
+    def _again(self, keys: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Which of distinct keys have been met before or more than once now; marks all."""
+        at = (keys >> np.uint64(64 - self.SEEN)).astype(np.int64)
+        out = self.seen[at] | (counts > 1)
+        self.marked += int((~out).sum())
+        if self.marked > len(self.seen) // 2:
+            self.seen[:] = False
+            self.marked = 0
+        self.seen[at] = True
+        return out
 
     def _forget(self) -> None:
-        self.known: dict[str, int] = {}
-        self.child: dict[tuple[int, int], int] = {}
-        self.seen: set[tuple[int, int]] = set()
-        self.word: list[str] = []
-        self.ids: list[bytes] = []
-        self.skips: list[np.ndarray] = []
-        self.start, self.count = np.zeros(0, np.int64), np.zeros(0, np.int64)
-        self.codes = np.zeros(0, np.int32)
-
-    def _add(self, words: list[str], skips: list[np.ndarray]) -> range:
-        """New nodes; count is -1 for words that are always segmented on their own."""
-        lens = np.array([len(w) for w in words])
-        ids: list = [b""] * len(words)
-        count, start, found, total = np.zeros(len(words), np.int64), np.zeros(len(words), np.int64), [self.codes], len(self.codes)
+        """Keep the nodes used most; a parent is used as often as its children at least."""
+        stay = np.flatnonzero(self.hits > np.partition(self.hits, len(self.hits) // 2)[len(self.hits) // 2])
+        for x in (self.points, self.ids, self.spans, self.mixes, self.skips):
+            x.keep(stay)
+        self.key, self.hits = self.key[stay], self.hits[stay] // 2
+        self.places = Places(len(self.places.keys))
+        self.places.put(self.key, np.arange(len(stay), dtype=np.int32))
+
+    def _add(self, keys: np.ndarray, points: np.ndarray, lens: np.ndarray, skips: np.ndarray, n_skips: np.ndarray) -> None:
+        """New nodes for words (code points in a row) under skips (codes of spans in a row)."""
+        begin, skipped_at = np.cumsum(lens) - lens, np.cumsum(n_skips) - n_skips
+        first = len(self.key)
         for some in _alike(lens):
-            gone = np.sort(np.concatenate([skips[i] | np.int64(k << 21) for k, i in enumerate(some.tolist())]))
-            note = [np.zeros(0, np.int64)]
-            got = lockstep(self.v, [words[i] for i in some], np.zeros(len(some), np.uint64), 0.0, gone, note)
-            for i, x in zip(some.tolist(), got, strict=True):
-                ids[i] = np.array(x, np.int32).tobytes()
-            if self.rate > 0:
-                codes = np.sort(np.concatenate(note))
-                n = np.bincount(codes >> 21, minlength=len(some))
-                count[some], start[some] = np.where(n > self.BITS, -1, n), total + np.cumsum(n) - n
-                found.append((codes & ((1 << 21) - 1)).astype(np.int32))
-                total += len(codes)
-        for i in np.flatnonzero(lens > LONG).tolist():
-            if self.rate > 0:
-                count[i] = -1
-            else:
-                ids[i] = np.array(agenda(self.v, words[i], np.uint64(0), 0.0), np.int32).tobytes()
-        first = len(self.word)
-        self.word += words
-        self.ids += ids
-        self.skips += skips
-        self.start, self.count, self.codes = np.concatenate([self.start, start]), np.concatenate([self.count, count]), np.concatenate(found)
-        return range(first, len(self.word))
-
-    def _walk(self, node: np.ndarray, keys: np.ndarray) -> np.ndarray:
-        """Move each occurrence, in place, to the node of its own draws; those without one, which are to be segmented on their own."""
-        alone = []
-        for k in range(0, len(node), 65_536):
-            at = np.arange(k, min(k + 65_536, len(node)))
-            while len(at):
-                count = self.count[node[at]]
-                alone.append(at[count < 0])
-                at, count = at[count > 0], count[count > 0]
-                if not len(at):
-                    break
-                first = np.cumsum(count) - count
-                bit = np.arange(count.sum()) - np.repeat(first, count)
-                code = self.codes[np.repeat(self.start[node[at]], count) + bit]
-                lost = skipped(np.repeat(keys[at], count), code & 127, (code >> 7) & 127, (code >> 14) & 127, self.rate)
-                mask = np.bitwise_or.reduceat(lost.astype(np.int64) << bit, first)
-                at, mask = at[mask > 0], mask[mask > 0]
-                pairs = list(zip(node[at].tolist(), mask.tolist(), strict=True))
-                wanted = set()
-                for p in pairs:
-                    if p not in self.child:
-                        (wanted if p in self.seen else self.seen).add(p)
-                new = list(wanted)
-                if new:
-                    more = []
-                    for n, m in new:
-                        codes = self.codes[self.start[n] : self.start[n] + self.count[n]]
-                        more.append(np.concatenate([self.skips[n], codes[(m >> np.arange(len(codes))) & 1 > 0]]).astype(np.int64))
-                    self.child.update(zip(new, self._add([self.word[n] for n, _ in new], more), strict=True))
-                to = np.array([self.child.get(p, -1) for p in pairs], np.int64)
-                alone.append(at[to < 0])
-                at, to = at[to >= 0], to[to >= 0]
-                node[at] = to
-        return np.concatenate(alone) if alone else np.zeros(0, np.int64)
+            own, n = points[runs(begin[some], lens[some])], n_skips[some]
+            lost = skips[runs(skipped_at[some], n)]
+            gone = np.sort(lost | (np.repeat(np.arange(len(some)), n) << 21))
+            note = [np.zeros(0, np.int64)] if self.rate > 0 else None
+            flat, counts = spell(self.v, *lockstep(self.v, _symbols(self.v, own), lens[some], np.zeros(len(some), np.uint64), 0.0, gone, note))
+            codes = np.sort(np.concatenate(note)) if note else np.zeros(0, np.int64)
+            considered = np.bincount(codes >> 21, minlength=len(some))
+            codes &= (1 << 21) - 1
+            self.key = np.concatenate([self.key, keys[some]])
+            self.points.add(own, lens[some])
+            self.ids.add(flat, counts)
+            self.spans.add(codes, considered)
+            self.mixes.add(span_mix(codes & 127, (codes >> 7) & 127, codes >> 14), considered)
+            self.skips.add(lost, n)
+        self.hits = np.concatenate([self.hits, np.zeros(len(self.key) - first, np.int64)])
+        self.places.put(self.key[first:], np.arange(first, len(self.key), dtype=np.int32))
+
+    def _masks(self, node: np.ndarray, keys: np.ndarray) -> np.ndarray:
+        """For occurrences at nodes with considered merges: which of these their draws skip, as bits."""
+        out = np.zeros(len(node), np.int64)
+        for k in range(0, len(node), self.CHUNK):
+            n = self.mixes.n[node[k : k + self.CHUNK]]
+            first = np.cumsum(n) - n
+            x = self.mixes.take(node[k : k + self.CHUNK])
+            x ^= np.repeat(keys[k : k + self.CHUNK], n)
+            lost = np.flatnonzero(drawn(x, self.rate))
+            owner = np.searchsorted(first, lost, side="right") - 1
+            # each bit is added once, so adding is setting
+            np.add.at(out, k + owner, np.int64(1) << (lost - first[owner]))
+        return out
 
-    def encode(self, texts: list[str | None], docs: list[int]) -> list[bytes]:
-        """Token ids of each text as bytes of int32; docs holds the keys of the documents."""
-        parts = [self.split((MARK + t.replace(MARK, OWN_MARK).replace(" ", MARK)) if t else "") for t in texts]
-        if len(self.word) > REMEMBERED or len(self.seen) > 2 * REMEMBERED:
+    def _walk(self, node: np.ndarray, chain: np.ndarray, keys: np.ndarray) -> np.ndarray:
+        """Move each occurrence, in place, to the node of its own draws; returns those without one, which are to be segmented on their own."""
+        alone = [np.flatnonzero(node < 0)]
+        at = np.flatnonzero(node >= 0)
+        while len(at):
+            self.hits += np.bincount(node[at], minlength=len(self.hits))
+            considered = self.mixes.n[node[at]]
+            alone.append(at[considered > self.BITS])
+            at = at[(considered > 0) & (considered <= self.BITS)]
+            mask = self._masks(node[at], keys[at])
+            at, mask = at[mask > 0], mask[mask > 0]
+            to_key = _mixed(chain[at] ^ (mask.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)))
+            to = self.places.find(to_key)
+            lack = np.flatnonzero(to < 0)
+            new, where, counts = np.unique(to_key[lack], return_index=True, return_counts=True)
+            again = self._again(new, counts)
+            if again.any():
+                some = lack[where[again]]
+                parents, bits = node[at[some]], mask[some]
+                spans, n = self.spans.take(parents), self.spans.n[parents]
+                owner = np.repeat(np.arange(len(some)), n)
+                nth = np.arange(len(spans)) - np.repeat(np.cumsum(n) - n, n)
+                more = (np.repeat(bits, n) >> nth) & 1 > 0
+                old, n_old = self.skips.take(parents), self.skips.n[parents]
+                both, owners = np.concatenate([old, spans[more]]).astype(np.int64), np.concatenate([np.repeat(np.arange(len(some)), n_old), owner[more]])
+                self._add(new[again], self.points.take(parents), self.points.n[parents], both[np.argsort(owners, kind="stable")], np.bincount(owners, minlength=len(some)))
+                self.child += len(some)
+                to[lack] = self.places.find(to_key[lack])
+            alone.append(at[to < 0])
+            at, to, to_key = at[to >= 0], to[to >= 0], to_key[to >= 0]
+            node[at], chain[at] = to, to_key
+        return np.concatenate(alone)
+
+    def _words(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Code points of all texts with marks, the length of each word, and the number of words of each text."""
+        led = [f" {t}" if t else "" for t in texts]
+        points = code_points(led)
+        sizes = np.array([len(t) for t in led], np.int64)
+        points[points == ord(MARK)] = ord(OWN_MARK)
+        points[points == 32] = ord(MARK)
+        mark, alone = points == ord(MARK), np.zeros(len(points), bool)
+        for c in self.v.alone:
+            alone |= points == ord(c)
+        begins = alone.copy()
+        begins[1:] |= alone[:-1] | (mark[1:] & ~mark[:-1])
+        text_at = np.cumsum(sizes) - sizes
+        begins[text_at[sizes > 0]] = True
+        starts = np.flatnonzero(begins)
+        return points, np.diff(np.append(starts, len(points))), np.searchsorted(starts, text_at + sizes) - np.searchsorted(starts, text_at)
+
+    @staticmethod
+    def _hashes(points: np.ndarray, lens: np.ndarray) -> np.ndarray:
+        starts = np.cumsum(lens) - lens
+        x = points.astype(np.uint64)
+        x *= np.uint64(0x9E3779B97F4A7C15)
+        x += (np.arange(len(points)) - np.repeat(starts, lens)).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)
+        x ^= x >> np.uint64(32)
+        x *= np.uint64(0xBF58476D1CE4E5B9)
+        x ^= x >> np.uint64(29)
+        return _mixed(np.add.reduceat(x, starts) ^ (lens.astype(np.uint64) * np.uint64(0xA0761D6478BD642F)))
+
+    def encode_flat(self, texts: list[str | None], docs: list[int], remember: bool = True) -> tuple[np.ndarray, np.ndarray]:
+        """Token ids of all texts in a row, and the number of each text's; docs holds the keys of the documents."""
+        points, lens, words = self._words(texts)
+        if not len(lens):
+            return np.zeros(0, np.int32), np.zeros(len(texts), np.int64)
+        if len(self.key) > REMEMBERED:
             self._forget()
-        new = [w for w in set().union(*parts) if w not in self.known]
-        if new:
-            none = np.zeros(0, np.int64)
-            self.known.update(zip(new, self._add(new, [none] * len(new)), strict=True))
-        flat = [w for p in parts for w in p]
-        node = np.array([self.known[w] for w in flat], np.int64)
-        alone, own = np.zeros(0, np.int64), []
-        if self.rate > 0:
-            keys = position_keys(docs, [len(p) for p in parts])
-            alone = self._walk(node, keys)
-            own = segment(self.v, [flat[i] for i in alone.tolist()], self.seed, self.rate, keys[alone])
-        got = [self.ids[n] for n in node.tolist()]
-        for i, ids in zip(alone.tolist(), own, strict=True):
-            got[i] = ids
-        out, at = [], 0
-        for p in parts:
-            out.append(b"".join(got[at : at + len(p)]))
-            at += len(p)
-        return out
+        keys = position_keys(docs, words.tolist())
+        starts, node = np.cumsum(lens) - lens, np.full(len(lens), -1, np.int64)
+        if remember:
+            hashes = self._hashes(points, lens)
+            node[:] = self.places.find(hashes)
+            lack = np.flatnonzero((node < 0) & (lens <= LONG))
+            new, where, counts = np.unique(hashes[lack], return_index=True, return_counts=True)
+            again = self._again(new, counts) if self.rate > 0 else np.ones(len(new), bool)
+            some = lack[where[again]]
+            if len(some):
+                self._add(new[again], points[runs(starts[some], lens[some])], lens[some], np.zeros(0, np.int64), np.zeros(len(some), np.int64))
+                node[lack] = self.places.find(hashes[lack])
+        if remember and self.rate > 0:
+            alone = self._walk(node, hashes, keys)
+        else:
+            alone = np.flatnonzero(node < 0)
+        own, n_own = segment_points(self.v, points[runs(starts[alone], lens[alone])], lens[alone], keys[alone], self.rate)
+        node[alone] = 0
+        n, at = self.ids.n[node] if len(self.key) else np.zeros(len(node), np.int64), self.ids.at[node] if len(self.key) else np.zeros(len(node), np.int64)
+        n[alone], at[alone] = n_own, self.ids.used + np.cumsum(n_own) - n_own
+        total = np.concatenate([[0], np.cumsum(n)])
+        last = np.cumsum(words)
+        return np.concatenate([self.ids.data[: self.ids.used], own])[runs(at, n)], total[last] - total[last - words]
+
+    def encode(self, texts: list[str | None], docs: list[int]) -> list[bytes]:
+        """Token ids of each text as bytes of int32."""
+        ids, n = self.encode_flat(texts, docs)
+        return [x.tobytes() for x in np.split(ids, np.cumsum(n)[:-1])]
 
     def decode(self, ids: np.ndarray) -> bytes:
         """UTF-8 of the text behind the ids; the mark put before it is taken off."""
         return b"".join(map(self.v.raw.__getitem__, ids.tolist()))[1:]
 
+    def decode_flat(self, ids: np.ndarray, n: np.ndarray) -> list[bytes]:
+        """The same for the ids of many texts in a row."""
+        size = self.v.raw_n[ids]
+        data = self.v.raw_bytes[runs(self.v.raw_at[ids], size)].tobytes()
+        ends = np.concatenate([[0], np.cumsum(size)])[np.concatenate([[0], np.cumsum(n)])].tolist()
+        return [data[a + 1 : b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
+
 
 _ENCODERS: dict = {}
 
@@ -431,7 +609,7 @@ def _encoder(held, seed: int, rate: float) -> Encoder:
 
 def slices(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordBatch]:
     """Parts of a batch with about ``most`` bytes in a string column each; a longer value is alone."""
-    sizes = np.array([len(x) if x is not None else 0 for x in (b.as_buffer() if b.is_valid else None for b in batch.column(column).cast(pa.large_binary()))]) if batch.num_rows else np.array([])
+    sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
     begin, total = 0, 0
     for i, s in enumerate(sizes.tolist()):
         if total and total + s > most:
@@ -458,13 +636,19 @@ def encode_pieces(df: DataFrame, model_path: str = MODEL, seed: int = 0, dropout
         enc = _encoder(held, seed, dropout)
         for whole in batches:
             for batch in slices(whole, "text", SLICE_BYTES):
-                texts = batch.column("text").to_pylist()
-                ids = batch.column("id")
-                got = [np.frombuffer(b, np.int32) for b in enc.encode(texts, [doc_key(i, seed) for i in ids.to_pylist()])]
-                counts = np.array([len(g) for g in got], np.int32)
-                same = [enc.decode(g) == (t or "").encode() for g, t in zip(got, texts, strict=True)]
+                texts, ids = batch.column("text").to_pylist(), batch.column("id")
+                docs = [doc_key(i, seed) for i in ids.to_pylist()]
+                flat, n = enc.encode_flat(texts, docs)
+                same = [b == (t or "").encode() for b, t in zip(enc.decode_flat(flat, n), texts, strict=True)]
+                if not all(same):
+                    parts = np.split(flat, np.cumsum(n)[:-1])
+                    for i in (i for i, ok in enumerate(same) if not ok):
+                        parts[i], n[i : i + 1] = enc.encode_flat(texts[i : i + 1], docs[i : i + 1], remember=False)
+                        same[i] = enc.decode(parts[i]) == texts[i].encode()
+                    flat = np.concatenate(parts)
+                counts = n.astype(np.int32)
                 offsets = np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)
-                lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(got) if got else np.array([], np.int32), pa.int32()))
+                lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.astype(np.int32), pa.int32()))
                 yield pa.RecordBatch.from_arrays([ids, lists, pa.array(counts), pa.array(same, pa.bool_())], ["id", "token_ids", "n_tokens", "lossless"])
 
     id_type = df.schema[id_col].dataType.simpleString()
@@ -489,7 +673,7 @@ def decode_pieces(df: DataFrame, model_path: str = MODEL, id_col: str = "doc_id"
 
 def naive(v: Vocabulary, word: str, key: np.uint64, rate: float, skip: Callable = skipped) -> list[int]:
     """The same segmentation by scanning all pairs before each merge; for tests."""
-    flat, _ = _symbols(v, [word])
+    flat = _symbols(v, code_points([word]))
     parts = [(int(s), i, i + 1) for i, s in enumerate(flat.tolist())]
     one = lambda x: np.array([x], np.int64)
     while True:
