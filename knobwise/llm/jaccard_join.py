@@ -264,11 +264,12 @@ def slot_counts(sets: DataFrame) -> np.ndarray:
 
 
 def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT) -> DataFrame:
-    """(token, rid, n): the shingles of longer prefixes that more than one set has there; a token is also kept if its slot is much fuller than most.
+    """(token, rid, n): the shingles of longer prefixes that a set of like size has there too; a token is also kept if its slot is much fuller than most.
 
-    One exchange by token; a partition is
-    sorted and read as a stream, and a row leaves it when the row before or after has
-    its token. Tokens of very full slots go around the exchange, so that no shingle
+    One exchange by token; a partition is sorted by token and set size and read as a
+    stream. A row leaves it when the row before or after has its token and a size that
+    a similar set can have: the next in size is the likeliest, so no other need be
+    looked at. Tokens of very full slots go around the exchange, so that no shingle
     of a large group fills one task.
     """
     held = sets.sparkSession.sparkContext.broadcast(counts)
@@ -298,7 +299,8 @@ def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT)
                 continue
             joined = pa.Table.from_batches([b for b in (last, batch) if b is not None]).combine_chunks()
             t = joined.column("token").to_numpy()
-            same = t[1:] == t[:-1]
+            n = joined.column("n").to_numpy()
+            same = (t[1:] == t[:-1]) & (percent * n[1:] <= 100 * n[:-1])
             keep = np.append(same, False) | np.insert(same, 0, False)
             if last is not None and gone:
                 keep[0] = False
@@ -309,7 +311,7 @@ def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT)
     rows = sets.select("rid", "n", "tokens").mapInArrow(prefixes, "token long, rid long, n long, hot boolean")
     kind = "token long, rid long, n long"
     parts = max(2, int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    cold = rows.where("not hot").select("token", "rid", "n").repartition(parts, "token").sortWithinPartitions("token").mapInArrow(repeated, kind)
+    cold = rows.where("not hot").select("token", "rid", "n").repartition(parts, "token").sortWithinPartitions("token", "n").mapInArrow(repeated, kind)
     return cold.unionByName(rows.where("hot").select("token", "rid", "n"))
 
 
@@ -376,30 +378,24 @@ def by_size(rows: DataFrame, percent: int) -> DataFrame:
 
 
 def _open_rows(rows: DataFrame, percent: int) -> DataFrame:
-    """Rows (token, rid, n, band) of tokens that several sets have, and of sets with enough of them in one band."""
-    tokens = rows.groupBy("token").agg(F.min("rid").alias("r0"), F.max("rid").alias("r1")).where("r0 <> r1").select("token")
-    rows = rows.join(tokens, "token")
-    enough = rows.groupBy("rid", "band", "n").agg(F.count("*").alias("c")).where(f"c >= {needed_shared('n', percent)}").select("rid", "band")
-    return cut(rows.join(enough, ["rid", "band"]))
-
-
-def _rarest(rows: DataFrame, percent: int) -> DataFrame:
-    """rows with m, the number of sets of their token, without the commonest tokens of each set.
+    """Rows (token, rid, n) of tokens that several sets have, of sets with enough of them in one band, without the commonest tokens of each set.
 
     Two similar sets share needed_shared() tokens at least; if either leaves out fewer
     than half of that number, whichever they are, one is left that both keep.
     """
-    m = rows.groupBy("token").agg(F.count("*").alias("m"))
-    order = Window.partitionBy("rid", "band").orderBy(F.desc("m"), "token")
-    out = rows.join(m, "token").withColumn("nth", F.row_number().over(order))
-    return cut(out.where(f"nth > ({needed_shared('n', percent)} - 1) div 2").drop("nth"))
+    m = rows.groupBy("token").agg(F.count("*").alias("m")).where("m > 1")
+    own = Window.partitionBy("rid", "band")
+    out = rows.join(m, "token").withColumn("nth", F.row_number().over(own.orderBy(F.desc("m"), "token"))).withColumn("c", F.count("*").over(own))
+    need = needed_shared("n", percent)
+    return out.where(f"c >= {need} and nth > ({need} - 1) div 2").select("token", "rid", "n")
 
 
 def _families(rows: DataFrame) -> DataFrame:
     """(rid, n, family, s): sets that tokens connect, directly or over others, and the size of their family. Similar sets are in one."""
-    first = rows.groupBy("token").agg(F.min("rid").alias("a"))
+    first = rows.groupBy("token").agg(F.min("rid").alias("a"), F.max("rid").alias("z")).where("a <> z").drop("z")
     links = rows.select("token", "rid").join(first, "token").select("a", F.col("rid").alias("b")).where("a <> b").distinct()
     comps = connected_components(links)
+    release(rows.sparkSession)
     members = cut(rows.select("rid", "n").distinct().join(comps, F.col("rid") == F.col("node")).select("rid", "n", F.col("comp").alias("family")))
     sizes = cut(members.groupBy("family").agg(F.sum("n").alias("s")))
     return cut(members.join(sizes, "family"))
@@ -450,15 +446,17 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     sets = full.where("node is not null").join(F.broadcast(again) if few else again, "rid", "left_anti").select("rid", "n", "tokens")
     shared = stage(shared_prefixes(sets, slot_counts(sets), percent), "prefixes")
     release(df.sparkSession)
-    # only sets that may link to another are needed from here on
-    rows = _rarest(_open_rows(by_size(shared, percent), percent), percent)
+    rows = stage(_open_rows(by_size(shared, percent), percent), "open")
+    unstage(shared)
+    release(df.sparkSession)
     members = _members(rows)
-    sets = stage(_of_ids(sets, cut(members.select("rid").distinct())), "candidates")
+    unstage(rows)
+    release(df.sparkSession)
+    links = stage(walk_blocks(members, sets, percent), "links")
     unstage(full)
-    unstage(shared)
     release(df.sparkSession)
-    comps = connected_components(cut(walk_blocks(members, sets, percent)))
-    unstage(sets)
+    comps = connected_components(links)
+    unstage(links)
     named = nodes.join(comps.withColumnRenamed("node", "rid"), "rid", "left").withColumn("comp", F.coalesce("comp", "rid"))
     named = cut(named.select("node", "comp", "id"))
     ids = cut(named.groupBy("comp").agg(F.min("id").alias("component_id")))
