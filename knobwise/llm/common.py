@@ -2,7 +2,7 @@
 
 Staged tables and checkpoints go to the folder that ``spark.checkpoint.dir``
 names, which every executor of a cluster reads; only where that setting is
-missing (tests on one machine) a temporary folder is made.
+missing and Spark runs on one machine (tests) a temporary folder is made.
 """
 
 from __future__ import annotations
@@ -10,7 +10,10 @@ from __future__ import annotations
 import gc
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -26,6 +29,8 @@ def shared_dir(spark: SparkSession) -> str:
     if held.isDefined():
         return held.get()
     named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not sc.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="knobwise-"))
     return sc._jsc.sc().getCheckpointDir().get()
 
@@ -66,6 +71,28 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def row_hash(df: DataFrame) -> Column:
+    """A hash of all columns of a row; rows that agree in it and in their id are one and the same."""
+    return F.xxhash64(*[F.col(f"`{f.name}`") for f in df.schema.fields if "map<" not in f.dataType.simpleString()])
+
+
+#: Rows up to which a table of decisions is broadcast (three longs each); beyond that it is joined by key.
+BROADCAST_DECIDED = 500_000
+
+
+def slices(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordBatch]:
+    """Parts of a batch with about ``most`` bytes in a string column each; a longer value is alone."""
+    sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
+    begin, total = 0, 0
+    for i, s in enumerate(sizes.tolist()):
+        if total and total + s > most:
+            yield batch.slice(begin, i - begin)
+            begin, total = i, 0
+        total += s
+    if batch.num_rows > begin:
+        yield batch.slice(begin)
+
+
 def crc_of_id(col: str = "doc_id") -> Column:
     """crc32 of the decimal text of an id, the source of train and hold-out folds; 0 for null."""
     return F.coalesce(F.crc32(F.col(col).cast("string").cast("binary")), F.lit(0))

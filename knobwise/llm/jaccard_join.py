@@ -28,9 +28,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import cut, release, stage, table, unstage
+from .common import BROADCAST_DECIDED, cut, release, row_hash, slices, stage, table, unstage
 from .components import connected_components
-from .pieces import slices
 
 WIDTH, PERCENT = 4, 85
 #: Slots of the table of shingle counts; shingles of the same slot count as one in the order.
@@ -465,6 +464,28 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("node").isNull(), F.col("id")).otherwise(F.col("component_id")).alias("component_id"))
 
 
+def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
+    """Rows of df, with all columns: of each group that links connect the one with the smallest id (null last).
+
+    Rows go by their id and a hash of all columns, so rows that share an id with
+    another text, or have none, are judged on their own; of rows that agree in every column
+    one stays. Rows without words link with nothing and stay.
+    """
+    key = F.struct(F.col(id_col).isNull().alias("without"), F.col(id_col).alias("id"), F.col("__row").alias("row"))
+    keyed = df.withColumn("__row", row_hash(df))
+    groups = jaccard_components(keyed.select(key.alias("key"), F.col(text_col).alias("text")), "key", "text", width, percent)
+    per_row = groups.groupBy("key").agg(F.first("component_id").alias("component_id"), F.count("*").alias("__rows"))
+    stays = F.col("key") == F.col("component_id")
+    odd = cut(per_row.where(~stays | (F.col("__rows") > 1)).select(F.col("key.row").alias("__odd"), F.col("key.id").alias("__id"), stays.alias("__stays")))
+    few = odd.limit(BROADCAST_DECIDED + 1).count() <= BROADCAST_DECIDED
+    same = (keyed["__row"] == odd["__odd"]) & keyed[id_col].eqNullSafe(odd["__id"])
+    out = keyed.join(F.broadcast(odd) if few else odd, same, "left_anti")
+    alike = odd.where("__stays")
+    if not alike.isEmpty():
+        out = out.unionByName(keyed.join(alike, same, "left_semi").dropDuplicates([id_col, "__row"]))
+    return out.select(*[F.col(f"`{c}`") for c in df.columns])
+
+
 def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_components(table(spark, sf_dir, "documents"))
 

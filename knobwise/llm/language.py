@@ -20,8 +20,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc_of_id, table
-from .pieces import slices
+from .common import crc_of_id, slices, table
 
 BUCKETS = 1 << 16
 ORDERS = (1, 2, 3)

@@ -20,8 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, stage, table
-from .pieces import slices
+from .common import cut, slices, stage, table
 
 MIN_WORDS = 50
 

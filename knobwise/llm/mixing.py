@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import SPACES, cut, running_totals, table
+from .common import SPACES, cut, row_hash, running_totals, table
 
 #: Weights of the sources of ``documents`` in code-point order, repeating.
 WEIGHTS = (3, 1, 2)
@@ -53,7 +53,7 @@ def water_fill(sources: DataFrame, budget: Column, max_epochs: float) -> DataFra
     return held.withColumn("target", F.least(F.col("__cap"), F.col("__w") * F.lit(level))).drop("__cap", "__w")
 
 
-def mix(df: DataFrame, sources: DataFrame, key: str, size: str, id_col: str, seed: int = 0) -> DataFrame:
+def mix(df: DataFrame, sources: DataFrame, key: str, size: str, id_col: str, seed: int = 0, also: tuple[str, ...] = ()) -> DataFrame:
     """Rows of df with their source's size and target, and ``taken`` = size times repetitions.
 
     Whole repetitions are floor(target / source size); one more goes to rows in the
@@ -61,9 +61,9 @@ def mix(df: DataFrame, sources: DataFrame, key: str, size: str, id_col: str, see
     the remaining fraction, so that each source ends within half a row of its
     target. A source with target equal to a whole multiple has no fraction. Null
     keys form a source of their own. Reruns and any partitioning agree, since the
-    order depends on seed, id and content only. Rows of size 0 take 0.
+    order depends on seed, id, size and the columns in ``also`` only. Rows of size 0 take 0.
     """
-    order = [F.col(key).isNull(), F.col(key), F.md5(F.concat_ws("|", F.lit(str(seed)), F.coalesce(F.col(id_col).cast("string"), F.lit("")))), F.col(id_col), F.col(size)]
+    order = [F.col(key).isNull(), F.col(key), F.md5(F.concat_ws("|", F.lit(str(seed)), F.coalesce(F.col(id_col).cast("string"), F.lit("")))), F.col(id_col), F.col(size), *map(F.col, also)]
     laid = running_totals(df, order, {"__before": size}, rank="__rank")
     src = sources.withColumnRenamed("size", "source_size").withColumnRenamed(key, "__key").withColumn("__start", F.col("start"))
     out = laid.join(F.broadcast(src), laid[key].eqNullSafe(F.col("__key"))) if _small(src) else laid.join(src, laid[key].eqNullSafe(F.col("__key")))
@@ -90,11 +90,30 @@ def source_table(sized: DataFrame, key: str, weights: tuple[int, ...]) -> DataFr
     return ranked.withColumn("weight", F.element_at(cycle, (F.col("nth") % len(weights) + 1).cast("int"))).drop("nth")
 
 
-def mix_sources(df: DataFrame, share: float = 1.5, max_epochs: float = 2.0, weights: tuple[int, ...] = WEIGHTS, seed: int = 0) -> DataFrame:
-    """doc_id, source, size, source_size, target and taken for every row of a table of documents."""
-    sized = cut(df.select("doc_id", "source", word_count(F.col("text")).alias("size")))
+def mix_sources(df: DataFrame, share: float = 1.5, max_epochs: float = 2.0, weights: tuple[int, ...] = WEIGHTS, seed: int = 0, also: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, source, size, source_size, target, taken and the columns in ``also`` (which order rows of one id) for every row of a table of documents."""
+    sized = cut(df.select("doc_id", "source", word_count(F.col("text")).alias("size"), *also))
     src = water_fill(source_table(sized, "source", weights), F.sum("size") * F.lit(share), max_epochs)
-    return mix(sized, cut(src), "source", "size", "doc_id", seed)
+    return mix(sized, cut(src), "source", "size", "doc_id", seed, also)
+
+
+def repeat_rows(df: DataFrame, share: float = 1.5, max_epochs: float = 2.0, weights: tuple[int, ...] = WEIGHTS, seed: int = 0) -> DataFrame:
+    """Rows of a table of documents, with all columns, as often as the mix of its sources takes them.
+
+    A row goes by its id and a hash of all its columns, so rows that share an id, or
+    have none, are taken each as planned for it; rows that agree in every column are
+    written as often as all of them together are taken. Rows without words are not taken.
+    """
+    keyed = df.withColumn("__row", row_hash(df))
+    plan = mix_sources(keyed, share, max_epochs, weights, seed, ("__row",)).where("size > 0")
+    times = plan.groupBy(F.col("__row").alias("__plan"), F.col("doc_id").alias("__id")).agg(F.sum(F.expr("taken div size")).cast("int").alias("__times"), F.count("*").alias("__rows"))
+    times = cut(times.where("__times > 0"))
+    same = (keyed["__row"] == times["__plan"]) & keyed["doc_id"].eqNullSafe(times["__id"])
+    out = keyed.join(times.where("__rows = 1"), same)
+    alike = times.where("__rows > 1")
+    if not alike.isEmpty():
+        out = out.unionByName(keyed.join(alike, same).dropDuplicates(["__plan", "__id"]))
+    return out.withColumn("__nth", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*[F.col(f"`{c}`") for c in df.columns])
 
 
 def op9_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,12 +26,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import slices, table
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
@@ -607,19 +606,6 @@ def _encoder(held, seed: int, rate: float) -> Encoder:
     return _ENCODERS[key]
 
 
-def slices(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordBatch]:
-    """Parts of a batch with about ``most`` bytes in a string column each; a longer value is alone."""
-    sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
-    begin, total = 0, 0
-    for i, s in enumerate(sizes.tolist()):
-        if total and total + s > most:
-            yield batch.slice(begin, i - begin)
-            begin, total = i, 0
-        total += s
-    if batch.num_rows > begin:
-        yield batch.slice(begin)
-
-
 def encode_pieces(df: DataFrame, model_path: str = MODEL, seed: int = 0, dropout: float = 0.1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id_col, token_ids array<int>, n_tokens and lossless (the ids decode to the very text).
 

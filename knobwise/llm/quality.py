@@ -19,8 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc_of_id, stage, table
-from .pieces import slices
+from .common import crc_of_id, slices, stage, table
 
 SLICE_BYTES, PART = 4 << 20, 1 << 21
 STATISTICS = (

@@ -24,8 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
-from .pieces import slices
+from .common import slices, table
 
 COLUMNS, ROWS = 64, 16
 MICROS = 40_000
