@@ -8,7 +8,6 @@ columns of ``documents``.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from knobwise.llm import exact_dedup, jaccard_join, language, mixing, pieces
 from knobwise.llm.common import stage, table
@@ -28,18 +27,16 @@ def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each group that similar shingle sets connect; words and shingles as near-duplicates take them by default."""
-    groups = jaccard_join.jaccard_components(docs, width=5, percent=80)
-    gone = groups.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    """The document with the smallest id of each group that similar shingle sets connect; words and shingles as near-duplicates take them by default.
+
+    Documents go by id and content: two texts of one id, or without an id, are judged on their own.
+    """
+    return jaccard_join.keep_one(docs, width=5, percent=80)
 
 
 def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as the mix of sources takes them: none, one or two times."""
-    plan = mixing.mix_sources(docs).where("size > 0 and taken > 0")
-    times = plan.select(F.col("doc_id").alias("__id"), F.expr("cast(taken div size as int)").alias("__times"))
-    out = docs.join(times, docs["doc_id"] == times["__id"])
-    return out.withColumn("__nth", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*docs.columns)
+    """Documents as often as the mix of sources takes them: none, one or two times; rows of one id, or without an id, each as planned for it."""
+    return mixing.repeat_rows(docs)
 
 
 def piece_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
