@@ -7,10 +7,11 @@ missing and Spark runs on one machine (tests) a temporary folder is made.
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -80,6 +81,20 @@ def row_hash(df: DataFrame) -> Column:
 BROADCAST_DECIDED = 500_000
 
 
+def lean(work: Callable) -> Callable:
+    """A function for mapInArrow that gives its free memory back to the system when a task ends, since Spark keeps the worker for later stages."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from work(batches)
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of the GNU library only
+        if trim is not None:
+            trim(0)
+
+    return run
+
+
 def slices(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordBatch]:
     """Parts of a batch with about ``most`` bytes in a string column each; a longer value is alone."""
     sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)

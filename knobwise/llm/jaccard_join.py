@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import BROADCAST_DECIDED, cut, release, row_hash, slices, stage, table, unstage
+from .common import BROADCAST_DECIDED, cut, lean, release, row_hash, slices, stage, table, unstage
 from .components import connected_components
 
 WIDTH, PERCENT = 4, 85
@@ -36,7 +36,7 @@ WIDTH, PERCENT = 4, 85
 COUNT_SLOTS, COUNT_CHUNK = 1 << 19, 1 << 13
 #: Bytes of sets in one block; larger blocks are cut into parts that meet each other in pairs.
 BLOCK_BYTES = 16 << 20
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 #: Shingles in one node of the tree.
 RUN = 32
 TOKEN_BYTES = 6
@@ -229,7 +229,7 @@ def shingle_sets(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(nodes, pa.binary()), pa.array(data, pa.binary())], ["id", "n", "node", "tokens"])
 
     kind = df.schema[id_col].dataType.simpleString()
-    return df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(work, f"id {kind}, n long, node binary, tokens binary")
+    return df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(lean(work), f"id {kind}, n long, node binary, tokens binary")
 
 
 def _slot(tokens: np.ndarray) -> np.ndarray:
@@ -241,9 +241,10 @@ def slot_counts(sets: DataFrame) -> np.ndarray:
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(COUNT_SLOTS, np.int64)
-        for batch in batches:
-            for data in batch.column("tokens").to_pylist():
-                np.add.at(total, _slot(unpack(data or b"")), 1)
+        for whole in batches:
+            for batch in slices(whole, "tokens", SLICE_BYTES):
+                for data in batch.column("tokens").to_pylist():
+                    np.add.at(total, _slot(unpack(data or b"")), 1)
         chunks = total.astype(np.int32).reshape(-1, COUNT_CHUNK)
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(chunks), dtype=np.int32)), pa.array([c.tobytes() for c in chunks], pa.binary())], ["chunk", "c"])
 
@@ -255,7 +256,7 @@ def slot_counts(sets: DataFrame) -> np.ndarray:
         yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int32()), pa.array([c.tobytes() for c in held.values()], pa.binary())], ["chunk", "c"])
 
     parts = max(2, int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    rows = sets.select("tokens").mapInArrow(count, "chunk int, c binary").repartition(min(parts, COUNT_SLOTS // COUNT_CHUNK), "chunk").mapInArrow(add, "chunk int, c binary").collect()
+    rows = sets.select("tokens").mapInArrow(lean(count), "chunk int, c binary").repartition(min(parts, COUNT_SLOTS // COUNT_CHUNK), "chunk").mapInArrow(add, "chunk int, c binary").collect()
     out = np.zeros((COUNT_SLOTS // COUNT_CHUNK, COUNT_CHUNK), np.int64)
     for r in rows:
         out[r["chunk"]] += np.frombuffer(r["c"], np.int64)
@@ -276,17 +277,17 @@ def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT)
 
     def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table_ = held.value
-        for batch in batches:
-            tokens, rids, sizes, full = [], [], [], []
-            for rid, n, data in zip(batch.column("rid").to_pylist(), batch.column("n").to_pylist(), batch.column("tokens").to_pylist(), strict=True):
-                t = unpack(data)
-                load = table_[_slot(t)]
-                first = np.lexsort((t, load))[: extended_length(n, percent)]
-                tokens.append(t[first])
-                full.append(load[first] > hot)
-                rids.append(np.full(len(first), rid, np.int64))
-                sizes.append(np.full(len(first), n, np.int64))
-            if tokens:
+        for whole in batches:
+            for batch in slices(whole, "tokens", SLICE_BYTES):
+                tokens, rids, sizes, full = [], [], [], []
+                for rid, n, data in zip(batch.column("rid").to_pylist(), batch.column("n").to_pylist(), batch.column("tokens").to_pylist(), strict=True):
+                    t = unpack(data)
+                    load = table_[_slot(t)]
+                    first = np.lexsort((t, load))[: extended_length(n, percent)]
+                    tokens.append(t[first])
+                    full.append(load[first] > hot)
+                    rids.append(np.full(len(first), rid, np.int64))
+                    sizes.append(np.full(len(first), n, np.int64))
                 cols = [np.concatenate(x) for x in (tokens, rids, sizes, full)]
                 yield pa.RecordBatch.from_arrays([pa.array(cols[0].astype(np.int64)), *[pa.array(c) for c in cols[1:]]], ["token", "rid", "n", "hot"])
 
@@ -307,10 +308,10 @@ def shared_prefixes(sets: DataFrame, counts: np.ndarray, percent: int = PERCENT)
             gone = bool(keep[-1]) or (len(t) == 1 and gone)
             yield from joined.filter(pa.array(keep)).to_batches()
 
-    rows = sets.select("rid", "n", "tokens").mapInArrow(prefixes, "token long, rid long, n long, hot boolean")
+    rows = sets.select("rid", "n", "tokens").mapInArrow(lean(prefixes), "token long, rid long, n long, hot boolean")
     kind = "token long, rid long, n long"
     parts = max(2, int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    cold = rows.where("not hot").select("token", "rid", "n").repartition(parts, "token").sortWithinPartitions("token", "n").mapInArrow(repeated, kind)
+    cold = rows.where("not hot").select("token", "rid", "n").repartition(parts, "token").sortWithinPartitions("token", "n").mapInArrow(lean(repeated), kind)
     return cold.unionByName(rows.where("hot").select("token", "rid", "n"))
 
 
@@ -366,7 +367,7 @@ def walk_blocks(members: DataFrame, sets: DataFrame, percent: int = PERCENT) ->
     parts = max(2, int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     few = members.limit(BROADCAST_MEMBERS + 1).count() <= BROADCAST_MEMBERS
     full = sets.select("rid", "tokens").join(F.broadcast(members), "rid") if few else members.join(_of_ids(sets, members.select("rid")).select("rid", "tokens"), "rid")
-    return full.select("block", "rid", "part", "side", "tokens").repartition(parts * 2, "block").sortWithinPartitions("block", "rid").mapInArrow(work, "a long, b long")
+    return full.select("block", "rid", "part", "side", "tokens").repartition(parts * 2, "block").sortWithinPartitions("block", "rid").mapInArrow(lean(work), "a long, b long")
 
 
 def by_size(rows: DataFrame, percent: int) -> DataFrame:

@@ -20,14 +20,14 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc_of_id, slices, table
+from .common import crc_of_id, lean, slices, table
 
 BUCKETS = 1 << 16
 ORDERS = (1, 2, 3)
 #: Term frequencies are scaled to about this sum, so that learning rates suit them.
 SCALE = 32.0
 #: Bytes of text handled at a time, and characters of one part of a long text.
-SLICE_BYTES, WINDOW = 4 << 20, 1 << 21
+SLICE_BYTES, WINDOW = 2 << 20, 1 << 19
 UNDETERMINED = "und"
 
 _FOLD: dict[str, np.ndarray] = {}
@@ -209,7 +209,7 @@ def document_frequencies(df: DataFrame, text_col: str = "text") -> DataFrame:
         used = np.flatnonzero(counts)
         yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(counts[used])], ["bucket", "n"])
 
-    return df.select(F.col(text_col).alias("text")).mapInArrow(work, "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n"))
+    return df.select(F.col(text_col).alias("text")).mapInArrow(lean(work), "bucket int, n long").groupBy("bucket").agg(F.sum("n").alias("n"))
 
 
 def train_language_model(train: DataFrame, max_docs: int = 6000, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id", seed: int = 0) -> LanguageModel:
@@ -244,7 +244,7 @@ def train_language_model(train: DataFrame, max_docs: int = 6000, lang_col: str =
                 xs.append(x.tobytes())
             yield pa.RecordBatch.from_arrays([batch.column("id").cast(pa.string()), batch.column("lang"), pa.array(ids, pa.binary()), pa.array(xs, pa.binary())], ["id", "lang", "ids", "xs"])
 
-    got = chosen.select(F.col("id").cast("string").alias("id"), "lang", "text").mapInArrow(features, "id string, lang string, ids binary, xs binary").toArrow().to_pylist()
+    got = chosen.select(F.col("id").cast("string").alias("id"), "lang", "text").mapInArrow(lean(features), "id string, lang string, ids binary, xs binary").toArrow().to_pylist()
     got.sort(key=lambda r: (xxhash.xxh64_intdigest(str(r["id"]), seed), r["lang"], r["ids"]))
     rows = []
     for r in got:
@@ -271,7 +271,7 @@ def _named(df: DataFrame, model: LanguageModel, text_col: str, keep: list[str])
 
     kinds = "".join(f"{n} {df.schema[c].dataType.simpleString()}, " for n, c in zip(own, keep, strict=True))
     picked = df.select(*[F.col(f"`{c}`").alias(n) for n, c in zip(own, keep, strict=True)], F.col(f"`{text_col}`").alias("__text"))
-    return picked.mapInArrow(work, f"{kinds}__lang string, __score double"), own
+    return picked.mapInArrow(lean(work), f"{kinds}__lang string, __score double"), own
 
 
 def identify(df: DataFrame, model: LanguageModel, keep: tuple[str, ...] = ("doc_id",), text_col: str = "text") -> DataFrame:

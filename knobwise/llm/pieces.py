@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import slices, table
+from .common import lean, slices, table
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
@@ -39,7 +39,7 @@ OWN_MARK = "\udfff"
 NEVER = np.int32(2**31 - 1)
 LONG = 64
 #: Segmentations that a worker remembers, and bytes of text that it handles at a time.
-REMEMBERED, SLICE_BYTES = 400_000, 2 << 20
+REMEMBERED, SLICE_BYTES = 150_000, 1 << 19
 
 
 @dataclass
@@ -638,7 +638,7 @@ def encode_pieces(df: DataFrame, model_path: str = MODEL, seed: int = 0, dropout
                 yield pa.RecordBatch.from_arrays([ids, lists, pa.array(counts), pa.array(same, pa.bool_())], ["id", "token_ids", "n_tokens", "lossless"])
 
     id_type = df.schema[id_col].dataType.simpleString()
-    out = df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(work, f"id {id_type}, token_ids array<int>, n_tokens int, lossless boolean")
+    out = df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(lean(work), f"id {id_type}, token_ids array<int>, n_tokens int, lossless boolean")
     return out.withColumnRenamed("id", id_col)
 
 
