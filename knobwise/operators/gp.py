@@ -24,6 +24,15 @@ def kernel(a: np.ndarray, b: np.ndarray, scale: np.ndarray, variance: float = 1.
     return variance * (1 + r + r * r / 3) * np.exp(-r)
 
 
+def kernel_slope(a: np.ndarray, b: np.ndarray, scale: np.ndarray, variance: float = 1.0, kind: str = "se") -> np.ndarray:
+    """What multiplies (b - a) / scale^2 in the kernel's gradient by a."""
+    if kind == "se":
+        return kernel(a, b, scale, variance)
+    d2 = np.maximum((((a / scale) ** 2).sum(axis=1)[:, None] + ((b / scale) ** 2).sum(axis=1) - 2 * (a / scale) @ (b / scale).T), 0)
+    r = np.sqrt(5 * d2)
+    return variance * 5 / 3 * (1 + r) * np.exp(-r)
+
+
 class Posterior:
     """Factorised covariance of the points seen; predictions of mean and deviation."""
 
@@ -38,23 +47,25 @@ class Posterior:
                 break
             except np.linalg.LinAlgError:
                 jitter *= 10
-        self.alpha = np.linalg.solve(self.lower.T, np.linalg.solve(self.lower, y))
+        # inverted once, so that a prediction costs the square of the points only
+        self.inverse = np.linalg.inv(self.lower)
+        self.alpha = self.inverse.T @ (self.inverse @ y)
 
     def predict(self, z: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         k = kernel(z, self.x, self.scale, self.variance, self.kind)
-        v = np.linalg.solve(self.lower, k.T)
+        v = self.inverse @ k.T
         return k @ self.alpha, np.sqrt(np.maximum(self.variance - (v**2).sum(axis=0), 0))
 
     def log_likelihood(self) -> float:
         return float(-0.5 * self.y @ self.alpha - np.log(np.diag(self.lower)).sum() - 0.5 * len(self.y) * np.log(2 * np.pi))
 
     def gradient(self, z: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Mean, deviation and their gradients at each row of z (squared exponential)."""
-        k = kernel(z, self.x, self.scale, self.variance, "se")
-        v = np.linalg.solve(self.lower.T, np.linalg.solve(self.lower, k.T))
+        """Mean, deviation and their gradients at each row of z."""
+        k = kernel(z, self.x, self.scale, self.variance, self.kind)
+        v = self.inverse.T @ (self.inverse @ k.T)
         sd = np.sqrt(np.maximum(self.variance - (k.T * v).sum(axis=0), 1e-12))
         diff = -(z[:, None] - self.x) / self.scale**2
-        dk = diff * k[:, :, None]
+        dk = diff * kernel_slope(z, self.x, self.scale, self.variance, self.kind)[:, :, None]
         return k @ self.alpha, sd, np.einsum("imd,m->id", dk, self.alpha), -np.einsum("imd,mi->id", dk, v) / sd[:, None]
 
 
@@ -132,12 +143,10 @@ def ascend(gp: Posterior, best: float, start: np.ndarray, steps: int = 100, tol:
 
 def optimise(starts: DataFrame, gp: Posterior, best: float, knobs: list[str], steps: int = 100, tasks: int = 8) -> DataFrame:
     """Searches of many starts in parallel: the factorised process (the square of the distinct configurations) is broadcast, starts are dealt out, and each task climbs its share together."""
-    held = starts.sparkSession.sparkContext.broadcast((gp.x, gp.y, gp.lower, gp.alpha, gp.scale, gp.variance))
+    held = starts.sparkSession.sparkContext.broadcast(gp)
 
     def climb(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = Posterior.__new__(Posterior)
-        own.x, own.y, own.lower, own.alpha, own.scale, own.variance = held.value
-        own.kind = "se"
+        own = held.value
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -166,12 +175,14 @@ def recommend(x: np.ndarray, y: np.ndarray, tried: np.ndarray, seed: int, n_best
 
     All points are learnt from. Repeats of a configuration enter as their mean with the
     noise divided by their number, which gives the same posterior as one by one; memory
-    grows with the square of the distinct configurations.
+    grows with the square of the distinct configurations. Without a scale, length
+    scales are chosen by marginal likelihood.
     """
     m, s = y.mean(), max(float(y.std()), 1e-9)
     z = (y - m) / s
     points, at, n = np.unique(np.column_stack([x, tried]), axis=0, return_inverse=True, return_counts=True)
-    gp = Posterior(points[:, :-1], np.bincount(at.ravel(), z) / n, noise_vector(points[:, -1] > 0, untried_noise, tried_noise) / n, scale)
+    means, noise = np.bincount(at.ravel(), z) / n, noise_vector(points[:, -1] > 0, untried_noise, tried_noise) / n
+    gp = Posterior(points[:, :-1], means, noise, fit_scale(points[:, :-1], means, noise) if scale is None else scale)
     best = float(z[tried].min()) if tried.any() else float(z.min())
     rng = np.random.default_rng(seed)
     pool = x[tried] if tried.any() else x

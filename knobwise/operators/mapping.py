@@ -66,14 +66,14 @@ def fill_by_regression(cells: DataFrame, grid: DataFrame) -> DataFrame:
     """Cells for every configuration of the grid: measured ones, and predictions of a Gaussian process per workload and metric for holes.
 
     One group per (workload, metric), whose size is the number of configurations of
-    a workload; groups above 2,000 are thinned to the cells with most repeats.
+    a workload: all measured cells are learnt from, with memory of their square.
     """
     from .gp import Posterior
 
     def fill(df: pd.DataFrame) -> pd.DataFrame:
         known, holes = df[df.med.notna()], df[df.med.isna()]
         if len(known) and len(holes):
-            use = known.nlargest(2000, "repeats")
+            use = known
             x = np.array([list(map(float, c.split("-"))) for c in use.config])
             lo, span = x.min(axis=0), np.maximum(np.ptp(x, axis=0), 1)
             mean, sd = use.med.mean(), max(float(use.med.std(ddof=0)), 1e-9)

@@ -5,8 +5,6 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Rows of the largest group up to which quantiles are exact: an exact one keeps a group's distinct values in one task.
-EXACT_ROWS = 5_000_000
 #: Centres up to which they travel as one broadcast array; beyond that a join by cells is needed.
 ARRAY_CENTRES = 2_000
 
@@ -17,9 +15,9 @@ def largest_group(df: DataFrame, keys: list[str]) -> int:
     return int(row["n"] or 0)
 
 
-def quantile(df: DataFrame, keys: list[str], value: str, q: float | list[float], limit: int = EXACT_ROWS) -> Column:
-    """An exact quantile for small groups, a mergeable sketch (relative rank error 1e-4) as soon as one group is large."""
-    if largest_group(df, keys) <= limit:
+def quantile(df: DataFrame, keys: list[str], value: str, q: float | list[float], limit: int | None = None) -> Column:
+    """An exact quantile, or, where the caller gives a limit and a group has more rows, a mergeable sketch (relative rank error 1e-4)."""
+    if limit is None or largest_group(df, keys) <= limit:
         return F.percentile(value, F.array(*[F.lit(x) for x in q]) if isinstance(q, list) else q)
     return F.percentile_approx(value, q, 10_000)
 

@@ -8,7 +8,6 @@ it has been mapped and pruned before.
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -20,20 +19,25 @@ from pyspark.sql.window import Window
 from ..operators.baselines import latin_hypercube_array
 from ..operators.gp import recommend
 from ..targets.surface import Surface
+from .knowledge import Knowledge, PastWorkload
 from .schedule import FixedKnobs, IncrementalKnobs
 
 
+COLUMNS = ["period", "minutes", "knobs", "latency", "regret", "best", "ei", "map_s", "search_s", "mapped"]
+
+
 @dataclass
 class TuningSession:
     """One session against a target with ``names`` knobs in the unit box and a ``run`` method.
 
-    ``history``: (x, y) of the mapped workload, or a function of the session's
-    points so far that maps anew each period (dynamic mapping). ``order`` ranks the
-    knobs; those beyond the schedule's number keep their default.
+    ``history``: the past workload to learn from, or knowledge of all of them, which
+    maps the session anew each period by the metrics seen so far (dynamic mapping).
+    ``order`` ranks the knobs, by default as the knowledge does; those beyond the
+    schedule's number keep their default.
     """
 
     target: Surface
-    history: tuple[np.ndarray, np.ndarray] | Callable | None = None
+    history: PastWorkload | Knowledge | None = None
     schedule: FixedKnobs | IncrementalKnobs = field(default_factory=lambda: FixedKnobs(99))
     order: list[int] | None = None
     n_init: int = 0
@@ -44,11 +48,11 @@ class TuningSession:
     stop_below: float = 0.0
 
     def run(self, periods: int) -> pd.DataFrame:
-        """Rows (period, minutes, knobs, latency, regret, best, ei, map_s, search_s)."""
+        """Rows of COLUMNS."""
         d = len(self.target.names)
-        order = self.order or list(range(d))
+        order = self.order or (self.history.order if isinstance(self.history, Knowledge) else list(range(d)))
         low = self.target.optimum()
-        x, y, clean, out = [], [], [], []
+        x, y, seen, out = [], [], [], []
         first = latin_hypercube_array(self.n_init, d, self.seed) if self.n_init else None
         best = np.inf
         for t in range(periods):
@@ -56,7 +60,7 @@ class TuningSession:
             k = min(d, self.schedule.at(max(0.0, minutes - self.n_init * self.minutes_per_period)))
             live = sorted(order[:k])
             began = time.perf_counter()
-            past = self.history(np.array(x), np.array(y)) if callable(self.history) else self.history
+            past = self.history.match(np.array(x), np.array(seen)) if isinstance(self.history, Knowledge) else self.history
             mapped = time.perf_counter()
             ei = 0.0
             if first is not None and t < self.n_init:
@@ -64,7 +68,7 @@ class TuningSession:
             elif not x and past is None:
                 point = self.target.default
             else:
-                hx, hy = past if past is not None else (np.zeros((0, d)), np.zeros(0))
+                hx, hy = (past.x, past.y) if past is not None else (np.zeros((0, d)), np.zeros(0))
                 ax, ay = np.vstack([hx, np.array(x).reshape(-1, d)]), np.concatenate([hy, y])
                 tried = np.arange(len(ax)) >= len(hx)
                 rec = recommend(ax[:, live], ay, tried, self.seed * 1000 + t, untried_noise=self.untried_noise, tried_noise=self.tried_noise)
@@ -76,42 +80,26 @@ class TuningSession:
             searched = time.perf_counter()
             x.append(point)
             y.append(self.target.run(point, t))
-            clean.append(self.target.clean(point))
-            best = min(best, clean[-1])
-            out.append((t, minutes, k, y[-1], clean[-1] - low, best - low, ei, mapped - began, searched - mapped))
-        return pd.DataFrame(out, columns=["period", "minutes", "knobs", "latency", "regret", "best", "ei", "map_s", "search_s"])
+            seen.append(self.target.metrics(point, t))
+            clean = self.target.clean(point)
+            best = min(best, clean)
+            out.append((t, minutes, k, y[-1], clean - low, best - low, ei, mapped - began, searched - mapped, past.name if past is not None else ""))
+        return pd.DataFrame(out, columns=COLUMNS)
 
 
-def past_trials(o: float, n: int, target: Surface, seed: int) -> tuple[np.ndarray, np.ndarray]:
-    """A random sweep of another workload with optimum o."""
+def past_trials(o: float, n: int, target: Surface, seed: int, load: float = 1.0) -> PastWorkload:
+    """A random sweep of a workload with optimum o, with the metrics seen."""
     rng = np.random.default_rng(seed)
     x = rng.random((n, target.knobs))
-    other = Surface(o, target.knobs, target.kind, target.noise, seed)
-    return x, np.array([other.run(v, i) for i, v in enumerate(x)])
-
-
-def dynamic_history(candidates: dict[float, tuple[np.ndarray, np.ndarray]], near: int = 5) -> Callable:
-    """Mapping anew each period: the past workload whose nearest trials predict the session's latencies best."""
-
-    def choose(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        if not len(x):
-            return next(iter(candidates.values()))
-
-        def error(pair: tuple[np.ndarray, np.ndarray]) -> float:
-            hx, hy = pair
-            at = ((x[:, None] - hx) ** 2).sum(axis=2).argsort(axis=1)[:, :near]
-            return float(np.mean((hy[at].mean(axis=1) - y) ** 2))
-
-        return min(candidates.values(), key=error)
-
-    return choose
+    other = Surface(o, target.knobs, target.kind, target.noise, seed, load)
+    return PastWorkload(f"{o:.2f}/{load:.2f}", x, np.array([other.metrics(v, i) for i, v in enumerate(x)]), np.array([other.run(v, i) for i, v in enumerate(x)]))
 
 
 #: Ways to tune, as the experiments compare them.
 METHODS = ("history", "dynamic", "static_wrong", "cold_start", "random", "fixed4", "fixed8", "fixed16", "incremental", "default")
 
 
-def simulate(method: str, o: float, seed: int, periods: int = 25, knobs: int = 5, kind: str = "few") -> pd.DataFrame:
+def simulate(method: str, o: float, seed: int, periods: int = 25, knobs: int = 5, kind: str = "few", minutes: float = 5.0) -> pd.DataFrame:
     """One session of a method on a planted surface."""
     target = Surface(o, knobs, kind, seed=seed)
     own = past_trials(o, 200, target, seed + 100)
@@ -122,29 +110,29 @@ def simulate(method: str, o: float, seed: int, periods: int = 25, knobs: int = 5
         for t in range(periods):
             v = target.clean(rng.random(knobs))
             best = min(best, v)
-            rows.append((t, 5.0 * t, knobs, v, v - low, best - low, 0.0, 0.0, 0.0))
-        return pd.DataFrame(rows, columns=["period", "minutes", "knobs", "latency", "regret", "best", "ei", "map_s", "search_s"])
+            rows.append((t, minutes * t, knobs, v, v - low, best - low, 0.0, 0.0, 0.0, ""))
+        return pd.DataFrame(rows, columns=COLUMNS)
     if method == "default":
         v, low = target.clean(target.default), target.optimum()
-        return pd.DataFrame([(t, 5.0 * t, 0, v, v - low, v - low, 0.0, 0.0, 0.0) for t in range(periods)], columns=["period", "minutes", "knobs", "latency", "regret", "best", "ei", "map_s", "search_s"])
-    order = [0, 1, 2, 4, *[i for i in range(5, knobs)], 3]
+        return pd.DataFrame([(t, minutes * t, 0, v, v - low, v - low, 0.0, 0.0, 0.0, "") for t in range(periods)], columns=COLUMNS)
+    known = Knowledge([own, wrong, past_trials(0.34, 200, target, seed + 300, 1.4), past_trials(0.78, 200, target, seed + 400, 1.8)], target.names)
     plan = {
-        "history": {"history": own}, "dynamic": {"history": dynamic_history({o + 0.3: wrong, o: own})}, "static_wrong": {"history": wrong}, "cold_start": {"n_init": 10, "order": list(range(knobs))},
+        "history": {"history": own}, "dynamic": {"history": known}, "static_wrong": {"history": wrong}, "cold_start": {"n_init": 10, "order": list(range(knobs))},
         "fixed4": {"history": own, "schedule": FixedKnobs(4)}, "fixed8": {"history": own, "schedule": FixedKnobs(8)}, "fixed16": {"history": own, "schedule": FixedKnobs(16)}, "incremental": {"history": own, "schedule": IncrementalKnobs(4, 2, 60)},
     }[method]
-    return TuningSession(target, order=plan.pop("order", order), seed=seed, **plan).run(periods)
+    return TuningSession(target, order=plan.pop("order", known.order), seed=seed, minutes_per_period=minutes, **plan).run(periods)
 
 
-def run_sessions(spark: SparkSession, plan: list[tuple[str, float, int]], periods: int = 25, knobs: int = 5, kind: str = "few") -> DataFrame:
+def run_sessions(spark: SparkSession, plan: list[tuple[str, float, int]], periods: int = 25, knobs: int = 5, kind: str = "few", minutes: float = 5.0) -> DataFrame:
     """Many sessions side by side: each (method, optimum, seed) is a group of its own task."""
     rows = spark.createDataFrame([(i, m, float(o), s) for i, (m, o, s) in enumerate(plan)], "session int, method string, o double, seed int")
 
     def one(group: pd.DataFrame) -> pd.DataFrame:
         r = group.iloc[0]
-        out = simulate(r["method"], r["o"], int(r["seed"]), periods, knobs, kind)
+        out = simulate(r["method"], r["o"], int(r["seed"]), periods, knobs, kind, minutes)
         return out.assign(session=int(r["session"]), method=r["method"], o=r["o"], seed=int(r["seed"]))
 
-    schema = "session int, method string, o double, seed int, period long, minutes double, knobs long, latency double, regret double, best double, ei double, map_s double, search_s double"
+    schema = "session int, method string, o double, seed int, period long, minutes double, knobs long, latency double, regret double, best double, ei double, map_s double, search_s double, mapped string"
     return rows.repartition(max(1, len(plan)), "session").groupBy("session").applyInPandas(lambda g: one(g)[[c.split()[0] for c in schema.split(", ")]], schema)
 
 
@@ -154,8 +142,8 @@ def q_session(spark, d):
 
 
 def q_knob_counts(spark, d):
-    """Fixed and growing numbers of knobs on a surface with many active ones."""
-    out = run_sessions(spark, [(m, 0.62, 1) for m in ("fixed4", "fixed8", "fixed16", "incremental")], 30, 12, "many")
+    """Fixed and growing numbers of knobs on a surface with 18 knobs, most of them active, over 15 hours of 60 periods."""
+    out = run_sessions(spark, [(m, 0.62, 1) for m in ("fixed4", "fixed8", "fixed16", "incremental")], 60, 18, "many", 15.0)
     return out.groupBy("method").agg(F.round(F.min("best"), 4).alias("best"), F.max("knobs").alias("knobs"))
 
 

@@ -7,8 +7,9 @@ from knobwise.operators import factor, gp, kmeans, lasso, linalg
 from knobwise.operators.baselines import coordinate_tuner, iterate_advisor, latin_hypercube_array
 from knobwise.operators.encode import decode, poly2_matrix, poly2_names
 from knobwise.plans.schedule import FixedKnobs, IncrementalKnobs
-from knobwise.plans.session import simulate
-from knobwise.targets.surface import Surface
+from knobwise.plans.knowledge import Knowledge, PastWorkload
+from knobwise.plans.session import past_trials, simulate
+from knobwise.targets.surface import METRICS, Surface
 
 
 def _regression(seed=0, n=400, p=6):
@@ -174,3 +175,41 @@ def test_recommendation_learns_from_every_trial(monkeypatch):
     at = rng.random((20, 2))
     assert held["best"] == pytest.approx(z[0]) and np.array_equal(held["starts"][0], x[0])
     assert np.allclose(held["model"].predict(at), whole.predict(at), atol=1e-5)
+
+
+def test_matern_gradients_match_differences():
+    rng = np.random.default_rng(0)
+    post = gp.Posterior(rng.random((12, 3)), rng.normal(size=12), np.full(12, 0.1), 0.4, kind="matern")
+    z, h = rng.random((5, 3)), 1e-6
+    _, _, dm, ds = post.gradient(z)
+    for k in range(3):
+        e = np.eye(3)[k] * h
+        up, down = post.predict(z + e), post.predict(z - e)
+        assert np.allclose((up[0] - down[0]) / (2 * h), dm[:, k], atol=1e-4) and np.allclose((up[1] - down[1]) / (2 * h), ds[:, k], atol=1e-4)
+
+
+def test_knowledge_prunes_ranks_and_maps_by_metrics():
+    target = Surface(0.62, load=1.2)
+    loads = {0.62: 1.2, 0.32: 1.0, 0.46: 1.6, 0.78: 0.8}
+    past = [past_trials(o, 200, target, int(100 * o), g) for o, g in loads.items()]
+    known = Knowledge(past, target.names)
+    groups = [("pages_read", "bytes_read", "read_wait"), ("log_flush", "log_wait"), ("rows_sorted", "cpu_ms")]
+    names = {METRICS[i] for i in known.kept}
+    assert "const_m" not in names and all(len(names & set(g)) == 1 for g in groups)
+    assert {target.names[i] for i in known.order[:2]} == {"mem", "log"} and set(known.order) == set(range(5))
+    rng = np.random.default_rng(5)
+    right, shuffled = 0, 0
+    mixed = Knowledge([PastWorkload(w.name, w.x, rng.permutation(w.metrics), w.y) for w in past], target.names)
+    for s in range(12):
+        x = rng.random((10, 5))
+        seen = np.array([target.metrics(v, 1000 * s + i) for i, v in enumerate(x)])
+        right += known.match(x, seen).name == "0.62/1.20"
+        shuffled += mixed.match(x, seen).name == "0.62/1.20"
+    assert right >= 10 and shuffled < right
+    assert known.match(np.zeros((0, 5)), np.zeros((0, 10))).name == min(w.name for w in past)
+
+
+def test_a_mapped_session_finds_its_workload():
+    out = simulate("dynamic", 0.62, 1, 10)
+    assert (out["mapped"].iloc[3:] == "0.62/1.00").mean() >= 0.7
+    assert out["best"].iloc[-1] < simulate("static_wrong", 0.62, 1, 10)["best"].iloc[-1] + 0.05
