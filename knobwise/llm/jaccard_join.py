@@ -46,7 +46,7 @@ class WordHashes(dict):
     """Word to 64-bit hash, remembered up to a bound."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 400_000:
+        if len(self) > 100_000:
             self.clear()
         self[word] = h = xxhash.xxh3_64_intdigest(word)
         return h
@@ -227,6 +227,7 @@ def shingle_sets(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 data = [pack(s) for s in sets]
                 nodes = [xxhash.xxh3_128_digest(d) if d else None for d in data]
                 yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(nodes, pa.binary()), pa.array(data, pa.binary())], ["id", "n", "node", "tokens"])
+            del whole, batch  # before the next one is read
 
     kind = df.schema[id_col].dataType.simpleString()
     return df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(lean(work), f"id {kind}, n long, node binary, tokens binary")
@@ -488,6 +489,7 @@ def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", widt
 
 
 def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, n_shingles and component_id of all documents: 4-word shingles, links from 85 %; null and empty texts link with nothing."""
     return jaccard_components(table(spark, sf_dir, "documents"))
 
 

@@ -39,7 +39,9 @@ OWN_MARK = "\udfff"
 NEVER = np.int32(2**31 - 1)
 LONG = 64
 #: Segmentations that a worker remembers, and bytes of text that it handles at a time.
-REMEMBERED, SLICE_BYTES = 150_000, 1 << 19
+REMEMBERED, SLICE_BYTES = 100_000, 1 << 18
+#: Characters of words, with the gaps up to the longest, that merge in lockstep.
+CELLS = 1 << 17
 
 
 @dataclass
@@ -155,7 +157,7 @@ def word_keys(words: list[str], seed: int) -> np.ndarray:
 def _symbols(v: Vocabulary, points: np.ndarray) -> np.ndarray:
     """Ids of characters; unknown ones as -2 - code point."""
     ids = v.char_id[points]
-    return np.where(ids >= 0, ids, (-2 - points).astype(np.int32))
+    return np.where(ids >= 0, ids, -2 - points)
 
 
 def _spell(v: Vocabulary, symbols: list[int]) -> list[int]:
@@ -296,8 +298,8 @@ def _alike(lens: np.ndarray) -> Iterator[np.ndarray]:
     """Indexes of words of like length, some at a time."""
     for low, high in ((0, 6), (6, 10), (10, 16), (16, 28), (28, LONG)):
         pick = np.flatnonzero((lens > low) & (lens <= high))
-        for k in range(0, len(pick), 20_000):
-            yield pick[k : k + 20_000]
+        for k in range(0, len(pick), CELLS // high):
+            yield pick[k : k + CELLS // high]
 
 
 def segment_points(v: Vocabulary, points: np.ndarray, lens: np.ndarray, keys: np.ndarray, rate: float) -> tuple[np.ndarray, np.ndarray]:
@@ -321,7 +323,7 @@ def segment_points(v: Vocabulary, points: np.ndarray, lens: np.ndarray, keys: np
 
 
 def code_points(texts: list[str]) -> np.ndarray:
-    return np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
+    return np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int32)
 
 
 def segment(v: Vocabulary, words: list[str], seed: int, rate: float) -> list[bytes]:
@@ -424,7 +426,7 @@ class Encoder:
     def __init__(self, v: Vocabulary, seed: int, rate: float):
         self.v, self.seed, self.rate = v, seed, rate
         self.key, self.hits, self.child = np.zeros(0, np.uint64), np.zeros(0, np.int64), 0
-        self.points, self.ids, self.spans, self.mixes, self.skips = Ragged(np.int64), Ragged(np.int32), Ragged(np.int32), Ragged(np.uint64), Ragged(np.int32)
+        self.points, self.ids, self.spans, self.mixes, self.skips = Ragged(np.int32), Ragged(np.int32), Ragged(np.int32), Ragged(np.uint64), Ragged(np.int32)
         self.places = Places(1 << (2 * REMEMBERED - 1).bit_length())
         self.seen, self.marked = np.zeros(1 << self.SEEN, bool), 0
 
@@ -636,6 +638,7 @@ def encode_pieces(df: DataFrame, model_path: str = MODEL, seed: int = 0, dropout
                 offsets = np.concatenate([[0], np.cumsum(counts)]).astype(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.astype(np.int32), pa.int32()))
                 yield pa.RecordBatch.from_arrays([ids, lists, pa.array(counts), pa.array(same, pa.bool_())], ["id", "token_ids", "n_tokens", "lossless"])
+            del whole, batch  # before the next one is read
 
     id_type = df.schema[id_col].dataType.simpleString()
     out = df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(lean(work), f"id {id_type}, token_ids array<int>, n_tokens int, lossless boolean")
@@ -678,4 +681,5 @@ def naive(v: Vocabulary, word: str, key: np.uint64, rate: float, skip: Callable
 
 
 def op7_piece_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Token ids of every whole text of documents with dropout 0.1, and whether they decode to it; null and empty texts have none."""
     return encode_pieces(table(spark, sf_dir, "documents"))
