@@ -90,7 +90,7 @@ def repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """id_col, n_lines, n_removed and removed array<int> (numbers of the lines to delete, from 0) for every document.
 
     Documents come in the order of their ids, null last, and of equal ids by their
-    text's hash; rows that agree in both are one document and give one row. A run is
+    text's hash; rows that agree in both are one document, and each gets its result. A run is
     deleted if it holds at least min_words words and the same lines stand earlier,
     in this or another document. Null, empty and blank texts have no lines to
     delete. Blank lines neither match nor part a run.
@@ -119,9 +119,8 @@ def repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     first = cut(occ.groupBy("key").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").select("key", "first"))
     found = occ.join(first, "key").where(place > F.col("first"))
     pairs = cut(found.groupBy("doc", F.col("first.doc").alias("other")).agg(F.collect_set(F.struct(F.col("at").alias("j"), F.col("first.at").alias("i"))).alias("at")))
-    h = docs.select("doc", "h").groupBy("doc").agg(F.first("h").alias("h"))
     needed = cut(pairs.select(F.col("doc")).union(pairs.select("other")).distinct())
-    h = cut(h.join(needed, "doc", "left_semi"))
+    h = cut(docs.select("doc", "h").join(needed, "doc", "left_semi").groupBy("doc").agg(F.first("h").alias("h")))
     both = pairs.join(h, "doc").join(h.select(F.col("doc").alias("other"), F.col("h").alias("g")), "other")
 
     def runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -140,8 +139,9 @@ def repeated_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     got = both.select("doc", "at", "h", "g").mapInArrow(runs, f"doc {doc_kind}, begins array<int>, ends array<int>")
     gone = got.select("doc", F.explode(F.arrays_zip("begins", "ends")).alias("r")).select("doc", F.explode(F.sequence(F.col("r.begins"), F.col("r.ends") - 1)).alias("k"))
     gone = cut(gone.distinct().groupBy("doc").agg(F.array_sort(F.collect_list("k")).alias("gone")))
-    one = docs.groupBy("doc").agg(F.first("n_lines").alias("n_lines"), F.first("numbers").alias("numbers"))
+    one = docs.groupBy("doc").agg(F.first("n_lines").alias("n_lines"), F.first("numbers").alias("numbers"), F.count("*").cast("int").alias("rows"))
     out = one.join(gone, "doc", "left").withColumn("removed", F.coalesce(F.transform("gone", lambda k: F.element_at("numbers", k + 1)), F.array().cast("array<int>")))
+    out = out.withColumn("nth", F.explode(F.sequence(F.lit(1), F.col("rows"))))
     return out.select(F.col("doc.id").alias(id_col), F.col("doc.crc").alias("text_hash"), F.col("n_lines").cast("int"), F.size("removed").alias("n_removed"), "removed")
 
 
@@ -155,4 +155,5 @@ def without_lines(df: DataFrame, removed: DataFrame, id_col: str = "doc_id", tex
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The numbers of the lines to delete from each of the documents, one row per row: runs of at least MIN_WORDS words that stand earlier."""
     return repeated_lines(table(spark, sf_dir, "documents")).select("doc_id", "n_lines", "n_removed", "removed")

@@ -176,7 +176,29 @@ def test_line_dedup_keeps_first_copies(spark, edge, empty):
     df = spark.createDataFrame(docs, "doc_id long, text string")
     left = {r["doc_id"]: r["text"] for r in line_dedup.without_lines(df, line_dedup.repeated_lines(df)).collect()}
     assert left[2] == "other\n\ntail" and left[3] == f"{one}\na\nb" and left[5] is None and left[6] == ""
-    assert line_dedup.repeated_lines(edge).count() == len(EDGE) - 1 and line_dedup.repeated_lines(empty).count() == 0
+    assert line_dedup.repeated_lines(edge).count() == len(EDGE) and line_dedup.repeated_lines(empty).count() == 0
+
+
+def test_line_dedup_brute_force(spark):
+    rng = np.random.default_rng(4)
+    # lines of over MIN_WORDS words: each is a run of its own, so a line goes exactly if it stands earlier
+    stock = [f"s{k} " + " ".join(f"w{(k * 7 + j) % 90}" for j in range(line_dedup.MIN_WORDS)) for k in range(9)]
+    docs = [(int(i), "\n".join(stock[k] for k in rng.integers(0, 9, rng.integers(1, 7)))) for i in range(40)]
+    docs += [docs[3], (50, None)]
+    got = sorted((r["doc_id"], tuple(r["removed"])) for r in line_dedup.repeated_lines(spark.createDataFrame(docs, "doc_id long, text string").repartition(5)).collect())
+    seen: set = set()
+    want, last = [], None
+    for i, t in sorted(docs, key=lambda d: d[0]):
+        if (i, t) == last:
+            want.append(want[-1])
+            continue
+        lines, gone, last = (t or "").split("\n") if t else [], [], (i, t)
+        for k, line in enumerate(lines):
+            if line in seen:
+                gone.append(k)
+            seen.add(line)
+        want.append((i, tuple(gone)))
+    assert got == sorted(want)
 
 
 def test_language_model_on_held_out_documents(spark, sf, edge, empty):
@@ -358,9 +380,74 @@ def test_pipeline_stages(spark, sf, edge):
         out = step(spark, docs, sf)
         if k < 4:
             assert out.columns == docs.columns
-        assert out.count() >= 0
+        assert out.count() > 0
     near = p.near_copies(spark, docs, sf)
     assert {r["doc_id"] for r in near.collect()} >= {1, 2, 3, 6, 7, 8}
     assert not {r["doc_id"] for r in near.collect()} & {4, 5}
     mixed = p.mixed_sources(spark, docs.where("doc_id in (3, 5, 7)"), sf).groupBy("doc_id").count().collect()
     assert all(r["count"] in (1, 2) for r in mixed)
+
+
+def test_pipeline_keeps_rows_apart_that_share_an_id(spark, sf):
+    import corpus_pipeline as p
+
+    a, b, c = (" ".join(f"{x}{i}" for i in range(60)) for x in "wvu")
+    near = [(1, a, "en", "s", 1), (2, a + " x", "en", "s", 1), (2, b, "en", "t", 1), (None, c, "en", "s", 1), (None, c + " y", "en", "t", 1), (9, "only three words", "en", "s", 2), (9, "only three words", "en", "s", 2), (None, None, "en", "s", 2)]
+    got = [(r["doc_id"], (r["text"] or "")[:3]) for r in p.near_copies(spark, spark.createDataFrame(near, DOCS), sf).collect()]
+    assert sorted(got, key=str) == sorted([(1, "w0 "), (2, "v0 "), (None, "u0 "), (9, "onl"), (None, "")], key=str)
+    rows = [(1, "a b c", "en", "s", 1), (1, "d e f g", "en", "s", 1), (None, "h i j", "en", "s", 1), (None, "k l", "en", "s", 1), (3, "m n", "en", "t", 1), (3, "m n", "en", "t", 1), (4, "", "en", "t", 1), (5, "x " * 50, "en", None, 1)]
+    docs = spark.createDataFrame(rows, DOCS)
+    want: dict = {}
+    # all rows of a kind are alike, so the plan's repetitions by id, source and size are those of the rows
+    for r in mixing.mix_sources(docs).collect():
+        key = (r["doc_id"], r["source"], r["size"])
+        want[key] = want.get(key, 0) + (r["taken"] // r["size"] if r["size"] else 0)
+    out: dict = {}
+    for r in p.mixed_sources(spark, docs, sf).collect():
+        key = (r["doc_id"], r["source"], len(r["text"].split()))
+        out[key] = out.get(key, 0) + 1
+    assert out == {k: n for k, n in want.items() if n}
+
+
+def test_pipeline_equals_its_parts_on_whole_documents(spark, sf):
+    """All stages on the small table against brute force: language by the model alone, equal texts, shingle sets of all pairs, the mix by its plan, ids that decode to the texts."""
+    import corpus_pipeline as p
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    known = p.language_id(spark, docs, sf).cache()
+    model = language.train_on_documents(docs)
+    rows = docs.collect()
+    langs, scores = model.predict([r["text"] for r in rows])
+    assert {r["doc_id"] for r in known.collect()} == {r["doc_id"] for r, n, s in zip(rows, langs, scores, strict=True) if n != "und" and s >= p.LEAST_SCORE}
+    norm = lambda t: "".join(c for c in t or "" if c not in " \t\n\x0b\x0c\r")
+    best: dict = {}
+    for r in known.collect():
+        key = (-len(r["text"] or ""), r["doc_id"])
+        best[norm(r["text"])] = min(best.get(norm(r["text"]), key), key)
+    single = p.exact_copies(spark, known, sf).cache()
+    assert sorted(r["doc_id"] for r in single.collect()) == sorted(i for _, i in best.values())
+    hashes = jaccard_join.WordHashes()
+    sets = {r["doc_id"]: set(jaccard_join.shingle_set((r["text"] or "").encode(), hashes, 5).tolist()) for r in single.collect()}
+    root = {i: i for i in sets}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    ids = sorted(sets)
+    for k, i in enumerate(ids):
+        for j in ids[k + 1 :]:
+            common = len(sets[i] & sets[j])
+            if common and 100 * common >= 80 * (len(sets[i]) + len(sets[j]) - common):
+                a, b = sorted((find(i), find(j)))
+                root[b] = a
+    near = p.near_copies(spark, single, sf).cache()
+    assert sorted(r["doc_id"] for r in near.collect()) == [i for i in ids if find(i) == i]
+    plan = {r["doc_id"]: r["taken"] // r["size"] for r in mixing.mix_sources(near).where("size > 0").collect()}
+    mixed = p.mixed_sources(spark, near, sf).cache()
+    assert {r["doc_id"]: r["count"] for r in mixed.groupBy("doc_id").count().collect()} == {i: n for i, n in plan.items() if n}
+    coded = p.piece_ids(spark, mixed, sf)
+    texts = {r["doc_id"]: r["text"] for r in mixed.collect()}
+    back = pieces.decode_pieces(coded).collect()
+    assert len(back) == mixed.count() and all(r["text"] == texts[r["doc_id"]] for r in back)
