@@ -85,6 +85,7 @@ def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents with the document that stays for theirs, the size of their group and a digest; null counts as the empty text."""
     return exact_dedup(table(spark, sf_dir, "documents"), digest_all=True).select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
 
 

@@ -331,4 +331,5 @@ def extract_pages(pages: DataFrame, id_col: str = "page_id", url_col: str = "url
 
 
 def op6_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The main text of every page; empty where there is none or html is null."""
     return extract_pages(table(spark, sf_dir, "pages")).select("page_id", "url", "text", "n_chars")

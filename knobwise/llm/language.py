@@ -301,6 +301,7 @@ def train_on_documents(docs: DataFrame) -> LanguageModel:
 
 
 def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language and probability of every document, learnt outside the hold-out fold; und and 0 for null and letterless texts."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     out = identify(docs, train_on_documents(docs))
     return out.select("doc_id", held_out().alias("held_out"), "lang_pred", "score")

@@ -117,6 +117,7 @@ def repeat_rows(df: DataFrame, share: float = 1.5, max_epochs: float = 2.0, weig
 
 
 def op9_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words taken of every document: 150 % of all words, sources weighing 3, 1, 2 in turn, at most twice each; empty and null texts 0."""
     out = mix_sources(table(spark, sf_dir, "documents"))
     return out.select("doc_id", "size", F.col("source_size").cast("long"), F.round("target", 6).alias("target"), "taken", "source")
 

@@ -196,4 +196,5 @@ def score_documents(docs: DataFrame, labels: DataFrame, threshold: float = 0.3)
 
 
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A quality score of every document, learnt outside the hold-out fold; empty and null texts are scored too."""
     return score_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))

@@ -430,4 +430,5 @@ def media_digests(df: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def op4_video_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every whole text as the samples of a motion-JPEG AVI, read back: sizes, digests and a feature; null counts as the empty text."""
     return media_digests(table(spark, sf_dir, "documents"))
