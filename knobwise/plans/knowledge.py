@@ -39,7 +39,7 @@ def kept_metrics(values: np.ndarray) -> list[int]:
     return sorted(int(live[min(np.flatnonzero(label == c), key=lambda i: (round(gap[i], 9), i))]) for c in np.unique(label))
 
 
-def knob_order(past: list[PastWorkload], names: list[str], steps: int = 40) -> list[int]:
+def knob_order(past: list[PastWorkload], names: list[str], steps: int = 20) -> list[int]:
     """Knobs by their entry into the Lasso path over second-degree features; targets are standardized within their workload."""
     def standard(a: np.ndarray) -> np.ndarray:
         return (a - a.mean(axis=0)) / np.maximum(a.std(axis=0), 1e-12)

@@ -142,8 +142,8 @@ def q_session(spark, d):
 
 
 def q_knob_counts(spark, d):
-    """Fixed and growing numbers of knobs on a surface with 18 knobs, most of them active, over 15 hours of 60 periods."""
-    out = run_sessions(spark, [(m, 0.62, 1) for m in ("fixed4", "fixed8", "fixed16", "incremental")], 60, 18, "many", 15.0)
+    """Fixed and growing numbers of knobs on a surface with 16 knobs, most of them active, over 15 hours of 30 periods."""
+    out = run_sessions(spark, [(m, 0.62, 1) for m in ("fixed4", "fixed8", "fixed16", "incremental")], 30, 16, "many", 30.0)
     return out.groupBy("method").agg(F.round(F.min("best"), 4).alias("best"), F.max("knobs").alias("knobs"))
 
 
