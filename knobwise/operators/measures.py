@@ -47,10 +47,10 @@ def nonreusable(df: DataFrame) -> DataFrame:
     return run.join(best.select(F.col("tuned_for").alias("workload"), "own"), "workload").withColumn("ratio", F.col("latency") / F.col("own"))
 
 
-#: How expert and others fare on a group, for measures that read a table of results.
+#: Made-up results of methods on two groups, for measures that read a table of results; plans/experiments.py measures real ones.
 RESULTS = [("A", "default", 400.0), ("A", "tuner", 60.0), ("A", "expert", 58.0), ("A", "script", 150.0), ("A", "preset", 140.0), ("B", "default", 90.0), ("B", "tuner", 30.0), ("B", "expert", 31.0), ("B", "script", 31.5), ("B", "preset", 33.0)]
 _RES = 'r("group", method, value) AS (VALUES ' + ", ".join(map(str, RESULTS)) + ")"
-#: Seconds of the parts of a period, as reported for three systems.
+#: Stand-ins for seconds of the parts of a period of three systems, mapping and generation from the middle of reported ranges; period_split measures real ones.
 PARTS = [("A", "execution", 300.0), ("A", "reload", 62.0), ("A", "mapping", 35.0), ("A", "generation", 10.0), ("B", "execution", 300.0), ("B", "reload", 180.0), ("B", "mapping", 35.0), ("B", "generation", 10.0), ("C", "execution", 5.0), ("C", "reload", 390.0), ("C", "mapping", 35.0), ("C", "generation", 10.0)]
 #: Numbers of knobs, as ratios to the first release that is shown, fifteen years apart.
 RELEASES = [("OLTP-B", 2001, 1.0), ("OLTP-B", 2016, 3.0), ("OLTP-A", 2001, 1.0), ("OLTP-A", 2016, 6.0)]

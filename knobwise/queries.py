@@ -3,13 +3,13 @@
 from __future__ import annotations
 
 from .operators import baselines, collect, encode, factor, gp, kmeans, lasso, logical, mapping, measures, relational
-from .plans import schedule, session
+from .plans import experiments, schedule, session
 from .sources import configs, repository
 from .streaming import readings
 from .targets import sparksql
 from .workloads import kv, olap, oltp, wiki
 
-MODULES = [collect, encode, factor, kmeans, lasso, mapping, gp, baselines, measures, schedule, session, configs, repository, kv, oltp, wiki, olap, relational, readings, sparksql, logical]
+MODULES = [collect, encode, factor, kmeans, lasso, mapping, gp, baselines, measures, schedule, session, experiments, configs, repository, kv, oltp, wiki, olap, relational, readings, sparksql, logical]
 
 
 def registered() -> dict:

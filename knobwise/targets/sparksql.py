@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
 from ..workloads.olap import GROUPS, TEXTS, run_text
@@ -15,6 +16,26 @@ KNOBS = {
 }
 
 
+#: The settings that Spark starts with.
+DEFAULTS = {
+    "spark.sql.shuffle.partitions": 200, "spark.sql.autoBroadcastJoinThreshold": 10485760, "spark.sql.files.maxPartitionBytes": 134217728,
+    "spark.sql.adaptive.enabled": "true", "spark.sql.codegen.wholeStage": "true", "spark.sql.inMemoryColumnarStorage.batchSize": 10000,
+}
+#: Internal metrics of the engine by which a session is mapped to past ones.
+METRICS = ("number of output rows", "size of files read", "scan time", "shuffle records written", "shuffle bytes written", "data size", "sort time", "peak memory", "time in aggregation build", "duration")
+#: Multiples of the units in which the engine prints sizes and times, to bytes and milliseconds.
+UNITS = {"B": 1.0, "KiB": 1024.0, "MiB": 1048576.0, "GiB": 1073741824.0, "TiB": 1099511627776.0, "ms": 1.0, "s": 1000.0, "m": 60000.0, "h": 3600000.0}
+
+
+def printed_number(text: str) -> float | None:
+    """The total of a metric as printed, in bytes or milliseconds where it has a unit; None where it has no number."""
+    words = text.split("\n")[-1].split("(")[0].replace(",", "").split()
+    try:
+        return float(words[0]) * (UNITS.get(words[1], 1.0) if len(words) > 1 else 1.0)
+    except (IndexError, ValueError):
+        return None
+
+
 def internal_metrics(spark: SparkSession, since: int) -> dict[str, float]:
     """Numeric metrics of the executions after the first ``since``, added up by name."""
     store = spark._jsparkSession.sharedState().statusStore()
@@ -26,12 +47,9 @@ def internal_metrics(spark: SparkSession, since: int) -> dict[str, float]:
         names = {m.accumulatorId(): m.name() for m in (e.metrics().apply(k) for k in range(e.metrics().size()))}
         for acc, name in names.items():
             v = values.get(acc)
-            text = v.get() if v.isDefined() else ""
-            digits = text.split("\n")[-1].split("(")[0].replace(",", "").split()
-            try:
-                out[name] = out.get(name, 0.0) + float(digits[0])
-            except (IndexError, ValueError):
-                continue
+            number = printed_number(v.get() if v.isDefined() else "")
+            if number is not None:
+                out[name] = out.get(name, 0.0) + number
     return out
 
 
@@ -41,8 +59,10 @@ def run_trial(spark: SparkSession, sf_dir: str, group: str, settings: dict[str,
     since = spark._jsparkSession.sharedState().statusStore().executionsList().size()
     times = []
     try:
+        began = time.perf_counter()
         for k, v in settings.items():
             spark.conf.set(k, str(v))
+        reload = time.perf_counter() - began
         for q in GROUPS[group]:
             began = time.perf_counter()
             run_text(spark, sf_dir, TEXTS[f"tpch_q{q:02d}"]).write.format("noop").mode("overwrite").save()
@@ -50,7 +70,42 @@ def run_trial(spark: SparkSession, sf_dir: str, group: str, settings: dict[str,
     finally:
         for k, v in before.items():
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
-    return {"workload": group, "knobs": {k: str(v) for k, v in settings.items()}, "external": {"total_time": sum(times), "worst": max(times)}, "internal": internal_metrics(spark, since)}
+    return {"workload": group, "knobs": {k: str(v) for k, v in settings.items()}, "external": {"total_time": sum(times), "worst": max(times), "reload": reload}, "internal": internal_metrics(spark, since)}
+
+
+class SparkTarget:
+    """A group of queries whose settings are a point of the unit box; what a tuning session needs of a target. ``log`` holds the trials."""
+
+    names = list(KNOBS)
+
+    def __init__(self, spark: SparkSession, sf_dir: str, group: str):
+        self.spark, self.sf_dir, self.group, self.log = spark, sf_dir, group, []
+
+    @staticmethod
+    def settings(point: np.ndarray) -> dict[str, object]:
+        """Each coordinate picks one of its knob's values."""
+        return {k: options[min(int(p * len(options)), len(options) - 1)] for p, (k, options) in zip(point, KNOBS.items(), strict=True)}
+
+    @property
+    def default(self) -> np.ndarray:
+        return np.array([(KNOBS[k].index(v) + 0.5) / len(KNOBS[k]) for k, v in DEFAULTS.items()])
+
+    def run(self, point: np.ndarray, period: int) -> float:
+        trial = run_trial(self.spark, self.sf_dir, self.group, self.settings(point))
+        self.log.append({"knobs": trial["knobs"], "internal": trial["internal"], **trial["external"]})
+        return trial["external"]["total_time"]
+
+    def metrics(self, point: np.ndarray, period: int) -> np.ndarray:
+        """Of the run before."""
+        return np.array([self.log[-1]["internal"].get(m, 0.0) for m in METRICS])
+
+    def clean(self, point: np.ndarray) -> float:
+        """A live target has no reading without noise: the run before."""
+        return self.log[-1]["total_time"]
+
+    def optimum(self) -> float:
+        """Unknown; zero makes regret the time itself."""
+        return 0.0
 
 
 def q_trial(spark, d) -> DataFrame:
