@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
@@ -14,6 +14,7 @@ from pyspark.sql.window import Window
 from ..fixtures import TRIALS, WITH_TRIALS, long_metrics, table, trials
 from ..functions.scalar import normal_cdf, normal_cdf_sql
 from .baselines import latin_hypercube_array
+from .lasso import lasso_path
 
 
 def asof_join(left: DataFrame, right: DataFrame, key: str, ts: str, value: str) -> DataFrame:
@@ -79,6 +80,32 @@ def register_functions(spark) -> None:
 
     spark.udtf.register("lhs_tvf", Lhs)
 
+    @F.udtf(returnType="step int, penalty double, feature int, weight double")
+    class LassoPath:
+        """Of rows (a, b, value): cross products of features a and b, with the target where b is null; one partition holds them all, features squared."""
+
+        def __init__(self):
+            self.cells = []
+
+        def eval(self, row: Row):
+            self.cells.append((row["a"], row["b"], row["value"]))
+
+        def terminate(self):
+            d = max((a for a, _, _ in self.cells), default=-1) + 1
+            xx, xy = np.eye(d), np.zeros(d)
+            for a, b, v in self.cells:
+                if b is None:
+                    xy[a] = v
+                else:
+                    xx[a, b] = xx[b, a] = v
+            if d:
+                penalties, path = lasso_path(xx, xy, 20)
+                for i, p in enumerate(penalties):
+                    for k in range(d):
+                        yield i, float(p), k, float(path[i, k])
+
+    spark.udtf.register("lasso_path_tvf", LassoPath)
+
 
 def _ev(s, d):
     return table(s, d, "events")
@@ -93,6 +120,12 @@ def q_udtf(s, d):
     return s.sql("SELECT knob, count(*) AS n, count(DISTINCT floor(value * 10)) AS strata, clamp_knob(max(value), 0.0D, 0.5D) AS capped FROM lhs_tvf(10, 3, 5) GROUP BY knob")
 
 
+def q_lasso_tvf(s, d):
+    """Path of an orthonormal design: products of the target with three features, features not correlated."""
+    register_functions(s)
+    return s.sql("SELECT step, feature, round(weight, 6) AS weight FROM lasso_path_tvf(TABLE(SELECT * FROM VALUES (0, CAST(NULL AS INT), 0.8D), (1, NULL, -0.4D), (2, NULL, 0.1D) AS g(a, b, value)) WITH SINGLE PARTITION)")
+
+
 def q_knn(s, d):
     v = table(s, d, "embeddings")
     probe = v.where("vec_id = 0").select(F.col("embedding").alias("p"))
@@ -285,6 +318,10 @@ QUERIES = {
         lambda s, d: weighted_median(_ev(s, d).withColumn("w", F.lit(1.0)), ["event_type"], "value", "w").withColumn("median", F.round("median", 4)),
         "SELECT event_type, round(quantile_disc(value, 0.5), 4) AS median FROM events GROUP BY 1",
     ),
+    "udtf_lasso_path": (
+        q_lasso_tvf,
+        "WITH g(feature, xy) AS (VALUES (0, 0.8::DOUBLE), (1, -0.4), (2, 0.1)), p AS (SELECT i AS step, 0.8 * power(0.001::DOUBLE, i / 19.0) AS penalty FROM range(20) r(i)) SELECT CAST(step AS INT) AS step, CAST(feature AS INT) AS feature, round(sign(xy) * greatest(abs(xy) - penalty, 0), 6)::DOUBLE AS weight FROM g, p",
+    ),
     "udtf_lhs": (q_udtf, "SELECT CAST(k AS INT) AS knob, 10::BIGINT AS n, 10::BIGINT AS strata, 0.5::DOUBLE AS capped FROM range(3) r(k)"),
 }
 

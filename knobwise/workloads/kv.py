@@ -6,8 +6,11 @@ the new table (copy on write), as files in a lake do.
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..fixtures import table
 from ..functions.scalar import uniform, uniform_col
@@ -43,7 +46,13 @@ def operations(spark: SparkSession, keys: DataFrame, mixes: list[tuple[int, ...]
 
 def rows_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The table: one row per order key, with ten attributes."""
-    return table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("key"), F.col("o_custkey").alias("f1"), F.col("o_totalprice").alias("f2"), F.col("o_orderpriority").alias("f3"), F.col("o_orderstatus").alias("f4"))
+    rows = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("key"), F.col("o_custkey").alias("f1"), F.col("o_totalprice").alias("f2"), F.col("o_orderpriority").alias("f3"), F.col("o_orderstatus").alias("f4"), F.col("o_orderdate").alias("f5"))
+    return with_derived(rows)
+
+
+def with_derived(rows: DataFrame) -> DataFrame:
+    """The last five of the ten attributes, from the first five and the key."""
+    return rows.withColumns({"f6": F.year("f5"), "f7": F.month("f5"), "f8": F.col("key") % 100, "f9": F.concat(F.lit("row "), F.col("key").cast("string")), "f10": F.round(F.col("f2") / 1000).cast("bigint")})
 
 
 def read(rows: DataFrame, keys: DataFrame) -> DataFrame:
@@ -107,10 +116,44 @@ def _mix_sql() -> str:
 
 def _new(spark, d):
     n = _n(spark, d)
-    return _keys(spark, d).select((F.col("key") + F.lit(n // 2)).alias("key")).distinct().select("key", F.lit(0).cast("bigint").alias("f1"), (F.col("key") % 100).cast("double").alias("f2"), F.lit("new").alias("f3"), F.lit("O").alias("f4"))
+    return _keys(spark, d).select((F.col("key") + F.lit(n // 2)).alias("key")).distinct().select("key", F.lit(0).cast("bigint").alias("f1"), (F.col("key") % 100).cast("double").alias("f2"), F.lit("new").alias("f3"), F.lit("O").alias("f4"), F.lit(None).cast("timestamp_ntz").alias("f5")).transform(with_derived)
+
+
+def run_mix(rows: DataFrame, ops: DataFrame) -> list[tuple[str, int, float]]:
+    """Executes one mixture's (op, op_id, key): one batch for each type of operation, as (op, operations, seconds)."""
+    n = ops.sparkSession.createDataFrame([(op,) for op in OPS], "op string").join(ops.groupBy("op").count(), "op").collect()  # six rows at the most
+    out = []
+    for op, count in sorted((r["op"], r["count"]) for r in n):
+        keys = ops.where(F.col("op") == op).select("op_id", "key")
+        fresh = keys.select((F.col("key") + 1_000_000_000).alias("key")).distinct().withColumns({"f1": F.lit(0).cast("bigint"), "f2": F.lit(0.0), "f3": F.lit("new"), "f4": F.lit("O"), "f5": F.lit(None).cast("timestamp_ntz")})
+        changes = keys.groupBy("key").agg((F.max("op_id") / 10).alias("f2"))
+        begin = time.perf_counter()
+        done = {
+            "read": lambda: read(rows, keys), "scan": lambda: scan(rows, keys), "insert": lambda: insert(rows, with_derived(fresh)),  # noqa: B023
+            "update": lambda: update(rows, changes), "delete": lambda: delete(rows, keys), "rmw": lambda: read_modify_write(rows, keys),  # noqa: B023
+        }[op]()
+        done.write.format("noop").mode("overwrite").save()
+        out.append((op, count, time.perf_counter() - begin))
+    return out
+
+
+def mix_measures(batches: DataFrame) -> DataFrame:
+    """(mix, ops, throughput, p99) of (mix, op, n, seconds): operations a second, and the time that 99 of 100 operations wait for their batch at the most."""
+    upto = Window.partitionBy("mix").orderBy("seconds", "op")
+    share = F.sum("n").over(upto) / F.sum("n").over(Window.partitionBy("mix"))
+    ranked = batches.withColumn("share", share)
+    return ranked.groupBy("mix").agg(F.sum("n").alias("ops"), (F.sum("n") / F.sum("seconds")).alias("throughput"), F.min(F.when(F.col("share") >= 0.99, F.col("seconds"))).alias("p99"))
+
+
+def q_run(spark, d):
+    """All mixtures executed; times differ from run to run."""
+    rows, ops = rows_table(spark, d), operations(spark, _keys(spark, d), MIXES)
+    done = [(m, op, n, s) for m in range(1, len(MIXES) + 1) for op, n, s in run_mix(rows, ops.where(F.col("mix") == m))]
+    return mix_measures(spark.createDataFrame(done, "mix int, op string, n long, seconds double"))
 
 
 QUERIES = {
+    "ycsb_run": (q_run, None),
     "zipf_keys": (
         lambda s, d: _keys(s, d).groupBy("key").agg(F.count("*").alias("n")),
         f"{_K} SELECT key, count(*) AS n FROM k GROUP BY 1",
