@@ -58,8 +58,11 @@ def knob_overlap(df: DataFrame) -> DataFrame:
 
 
 def scratch(spark: SparkSession) -> str:
-    """A folder that all executors share, or a temporary one where none is set."""
-    return spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="knobwise-")
+    """A folder that all executors share; a temporary one where none is set and all run on this machine."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+    return named or tempfile.mkdtemp(prefix="knobwise-")
 
 
 def round_trip(df: DataFrame, kind: str) -> DataFrame:

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -11,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..fixtures import table
+from ..sources.configs import scratch
 
 LATENESS = "10 minutes"
 
@@ -33,7 +33,7 @@ def collected(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Run a stream over what is there, into a table in memory (results of one query, for tests and small reports)."""
     spark = stream.sparkSession
     name = f"out_{uuid.uuid4().hex}"
-    folder = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="knobwise-")
+    folder = scratch(spark)
     q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{folder}/{name}").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.table(name)

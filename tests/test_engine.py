@@ -116,6 +116,20 @@ def test_refresh_by_batches_equals_one_pass(spark, sf, tmp_path):
     assert r.total.n == whole.n and r.ranking(spark).count() > 0
 
 
+def test_refresh_goes_on_with_a_new_driver(spark, sf, tmp_path):
+    t = trials(spark, sf).select("mem", "log", "latency", "line")
+    first = Refresher(["mem", "log"], ["latency"], str(tmp_path / "state"))
+    assert first.restore(spark) == -1
+    first.update(t.where("line = 1"), 0)
+    first.update(t.where("line = 2"), 1)
+    again = Refresher(["mem", "log"], ["latency"], str(tmp_path / "state"))
+    assert again.restore(spark) == 1
+    again.update(t.where("line = 2"), 1)  # delivered again
+    again.update(t.where("line > 2"), 2)
+    whole = moments(t, ["mem", "log", "latency"])
+    assert again.total.n == whole.n and np.allclose(again.total.cross, whole.cross)
+
+
 def test_rules_choose_by_size(spark, sf):
     t = trials(spark, sf)
     exact = t.groupBy("dbms").agg(rules.quantile(t, ["dbms"], "latency", 0.5).alias("q"))
