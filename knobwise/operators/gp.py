@@ -6,9 +6,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..fixtures import TRIALS, WITH_TRIALS, trials
 from ..functions.scalar import CDF_B, CDF_P, INV_ROOT_2PI, normal_cdf, normal_cdf_sql, normal_pdf, uniform
@@ -199,9 +201,9 @@ def recommend(x: np.ndarray, y: np.ndarray, tried: np.ndarray, seed: int, n_best
     return Recommendation(points[k], float(values[k] * s), float(mean[0] * s + m), float(sd[0] * s), kind="explore" if explore else "exploit", relative=float(values[k] * s / max(abs(best * s + m), 1e-12)))
 
 
-def gp_training(history: DataFrame, target: DataFrame, key: str = "config") -> DataFrame:
+def gp_training(history: DataFrame, target: DataFrame, key: list[str]) -> DataFrame:
     """Trials of the mapped workload and of the target; a configuration that the target has tried replaces the mapped one."""
-    return history.join(target.select(key).distinct(), key, "left_anti").withColumn("tried", F.lit(False)).unionByName(target.withColumn("tried", F.lit(True)))
+    return history.join(target.select(*key).distinct(), key, "left_anti").withColumn("tried", F.lit(False)).unionByName(target.withColumn("tried", F.lit(True)))
 
 
 def feasible(df: DataFrame, weights: dict[str, float], capacity: float) -> DataFrame:
@@ -209,30 +211,45 @@ def feasible(df: DataFrame, weights: dict[str, float], capacity: float) -> DataF
     return df.where(sum((F.col(k) * F.lit(w) for k, w in weights.items()), F.lit(0.0)) <= F.lit(capacity))
 
 
+#: One process per workload of a system; a configuration of it is named by these.
+GROUP = ["dbms", "version", "hardware", "workload"]
+XYZ = ["mem", "log", "disc"]
+
+
 def _split(spark, d):
-    t = trials(spark, d).where("dbms = 'N' AND version = 'F'").select("workload", "config", "line", "mem", "log", "disc", "latency")
-    per = lambda f, w: t.where(f"{f} AND workload = '{w}'").groupBy("config", "mem", "log", "disc").agg(F.percentile("latency", 0.5).alias("latency"))
-    return per("line % 2 = 0", "Brand#7"), per("line % 2 = 1", "Brand#7")
+    """Every workload of every system: even lines stand for the history it was mapped to, odd ones for its own session."""
+    t = trials(spark, d)
+    per = lambda f: t.where(f).groupBy(*GROUP, "config", *XYZ).agg(F.round(F.percentile("latency", 0.5), 9).alias("latency"))
+    return per("line % 2 = 0"), per("line % 2 = 1")
+
 
+def _training(spark, d):
+    return gp_training(*_split(spark, d), [*GROUP, "config"])
 
-_SETS = f"""WITH {TRIALS}, s AS (SELECT * FROM trials WHERE dbms = 'N' AND version = 'F' AND workload = 'Brand#7'),
-h AS (SELECT config, mem, log, disc, quantile_cont(latency, 0.5) AS latency FROM s WHERE line % 2 = 0 GROUP BY 1, 2, 3, 4), t AS (SELECT config, mem, log, disc, quantile_cont(latency, 0.5) AS latency FROM s WHERE line % 2 = 1 GROUP BY 1, 2, 3, 4),
-g AS (SELECT *, false AS tried FROM h WHERE config NOT IN (SELECT config FROM t) UNION ALL SELECT *, true FROM t)"""
+
+_G = ", ".join(GROUP)
+_SETS = f"""WITH {TRIALS}, a AS (SELECT {_G}, config, mem, log, disc, line % 2 = 1 AS tried, round(quantile_cont(latency, 0.5), 9) AS latency FROM trials GROUP BY {_G}, config, mem, log, disc, line % 2 = 1),
+t AS (SELECT * FROM a WHERE tried), g AS (SELECT a.* FROM a LEFT JOIN t USING ({_G}, config) WHERE a.tried OR t.latency IS NULL)"""
 
 
 def q_training(spark, d):
-    return gp_training(*_split(spark, d)).select("config", F.round("latency", 5).alias("latency"), "tried")
+    return _training(spark, d).select(*GROUP, "config", F.round("latency", 5).alias("latency"), "tried")
 
 
-def q_inputs(spark, d):
-    from .encode import standardize
+def scaled_by_group(df: DataFrame, cols: list[str], keys: list[str]) -> DataFrame:
+    """Mean 0 and deviation 1 within each group; a column without spread becomes 0. The moments are a row per group."""
+    m = df.groupBy(*keys).agg(*[f(c).alias(f"__{n}_{c}") for c in cols for n, f in (("m", F.avg), ("s", F.stddev_pop))])
+    z = {c: F.when(F.col(f"__s_{c}") > 1e-9, (F.col(c) - F.col(f"__m_{c}")) / F.col(f"__s_{c}")).otherwise(F.lit(0.0)) for c in cols}
+    return df.join(m, keys).withColumns(z).select(*df.columns)
+
 
-    z = standardize(gp_training(*_split(spark, d)), ["mem", "log", "disc", "latency"])
-    return z.select("config", *[F.round(c, 5).alias(c) for c in ("mem", "log", "disc", "latency")])
+def q_inputs(spark, d):
+    z = scaled_by_group(_training(spark, d), [*XYZ, "latency"], GROUP)
+    return z.select(*GROUP, "config", *[(F.round(c, 4) + F.lit(0.0)).alias(c) for c in (*XYZ, "latency")])
 
 
 def q_noise(spark, d):
-    return gp_training(*_split(spark, d)).withColumn("noise", F.when(F.col("tried"), 0.1).otherwise(1.0)).groupBy("tried").agg(F.count("*").alias("n"), F.sum("noise").alias("noise")).withColumn("noise", F.round("noise", 4))
+    return _training(spark, d).withColumn("noise", F.when(F.col("tried"), 0.1).otherwise(1.0)).groupBy(*GROUP, "tried").agg(F.count("*").alias("n"), F.round(F.sum("noise"), 4).alias("noise"))
 
 
 def q_two_point(spark, d):
@@ -253,28 +270,42 @@ _EI = "e(i, mean, sd, best) AS (VALUES " + ", ".join(f"({i}, {a}::DOUBLE, {b}::D
 _EI_VALUE = f"coalesce(sd * (z * {normal_cdf_sql('z')} + {INV_ROOT_2PI} * exp(-z * z / 2)), 0)"
 
 
+def search_groups(train: DataFrame, keys: list[str], knobs: list[str], starts: int, seed: int, top: int, steps: int = 40) -> DataFrame:
+    """The best ``top`` searched configurations of every group, each by a process over all of the group's trials (distinct configurations, memory of their square)."""
+    kinds = {f.name: f.dataType.simpleString() for f in train.schema.fields}
+    sweep = np.random.default_rng(seed).random((starts, len(knobs)))
+
+    def search(df: pd.DataFrame) -> pd.DataFrame:
+        df = df.sort_values("config")
+        y = df["latency"].to_numpy()
+        z = (y - y.mean()) / max(float(y.std()), 1e-9)
+        own = df["tried"].to_numpy().astype(bool)
+        found, value, _ = ascend(Posterior(df[knobs].to_numpy(float), z, noise_vector(own)), float(z[own].min() if own.any() else z.min()), sweep, steps)
+        best = np.lexsort((np.arange(starts), -value))[:top]
+        out = pd.DataFrame({**{k: df[k].iloc[0] for k in keys}, "start": best})
+        return out.assign(**{k: found[best, i] for i, k in enumerate(knobs)}, ei=value[best])
+
+    schema = ", ".join([*(f"{k} {kinds[k]}" for k in keys), "start long", *(f"{k} double" for k in knobs), "ei double"])
+    return train.groupBy(*keys).applyInPandas(search, schema)
+
+
 def q_candidates(spark, d):
-    """Every configuration of a sweep scored by a process over the target's trials of a workload; the best ten."""
-    train = gp_training(*_split(spark, d)).orderBy("config").toPandas()
-    x = train[["mem", "log", "disc"]].to_numpy()
-    y = train["latency"].to_numpy()
-    m, s = y.mean(), y.std()
-    gp = Posterior(x, (y - m) / s, noise_vector(train["tried"].to_numpy()))
-    starts = random_sweep(spark, {k: RANGES[k] for k in ("mem", "log", "disc")}, 64, 5).withColumnRenamed("id", "start")
-    out = optimise(starts, gp, float(((y - m) / s)[train["tried"]].min()), ["mem", "log", "disc"])
-    return out.orderBy(F.desc("ei"), "start").limit(10)
+    """For every workload of every system, five configurations of most expected improvement out of 16 searches."""
+    return search_groups(_training(spark, d), GROUP, XYZ, 16, 5, 5)
 
 
-def start_points(session: DataFrame, knobs: list[str], n_best: int, ratio: int, seed: int) -> DataFrame:
-    """The best completed configurations and ``ratio`` random ones for each."""
-    best = session.orderBy("latency", "config").limit(n_best).select(*knobs, F.lit("best").alias("origin"))
-    return best.unionByName(random_sweep(session.sparkSession, {k: RANGES[k] for k in knobs}, n_best * ratio, seed).select(*knobs, F.lit("random").alias("origin")))
+def start_points(session: DataFrame, knobs: list[str], n_best: int, ratio: int, seed: int, keys: list[str]) -> DataFrame:
+    """Per group the best completed configurations, and ``ratio`` random ones for each."""
+    w = Window.partitionBy(*keys).orderBy("latency", "config")
+    best = session.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= n_best).select(*keys, *knobs, F.lit("best").alias("origin"))
+    sweep = random_sweep(session.sparkSession, {k: RANGES[k] for k in knobs}, n_best * ratio, seed).select(*knobs, F.lit("random").alias("origin"))
+    return best.unionByName(session.select(*keys).distinct().crossJoin(F.broadcast(sweep)))  # n_best * ratio rows
 
 
 def q_starts(spark, d):
     _, t = _split(spark, d)
-    s = start_points(t, ["mem", "log", "disc"], 3, 10, 5)
-    return s.groupBy("origin").agg(F.count("*").alias("n"), *[F.round(F.sum(k), 5).alias(k) for k in ("mem", "log", "disc")])
+    s = start_points(t, XYZ, 3, 10, 5, GROUP)
+    return s.groupBy(*GROUP, "origin").agg(F.count("*").alias("n"), *[F.round(F.sum(k), 5).alias(k) for k in XYZ])
 
 
 def _sweep_sql(n, seed, knobs):
@@ -297,9 +328,12 @@ _TWO = """WITH k AS (SELECT exp(-0.5 * power(0.6 / 0.5, 2)) AS c), z AS (SELECT
 SELECT CAST(i AS INT) AS i, round((a * (1.3 + c) - b * (c + 1.1)) / det, 6) AS mean, round(sqrt(1 - (a * a * 1.3 - 2 * a * b * c + b * b * 1.1) / det), 6) AS sd FROM z"""
 
 QUERIES = {
-    "gp_training_set": (q_training, f"{_SETS} SELECT config, round(latency, 5) AS latency, tried FROM g"),
-    "gp_inputs": (q_inputs, f"{_SETS} SELECT config, " + ", ".join(f"round(({c} - avg({c}) OVER ()) / stddev_pop({c}) OVER (), 5) AS {c}" for c in ("mem", "log", "disc", "latency")) + " FROM g"),
-    "gp_noise": (q_noise, f"{_SETS} SELECT tried, count(*) AS n, round(sum(CASE WHEN tried THEN 0.1 ELSE 1.0 END), 4)::DOUBLE AS noise FROM g GROUP BY 1"),
+    "gp_training_set": (q_training, f"{_SETS} SELECT {_G}, config, round(latency, 5) AS latency, tried FROM g"),
+    "gp_inputs": (
+        q_inputs,
+        f"{_SETS} SELECT {_G}, config, " + ", ".join(f"CASE WHEN stddev_pop({c}) OVER w > 1e-9 THEN round(({c} - avg({c}) OVER w) / stddev_pop({c}) OVER w, 4) + 0.0::DOUBLE ELSE 0.0::DOUBLE END AS {c}" for c in (*XYZ, "latency")) + f" FROM g WINDOW w AS (PARTITION BY {_G})",
+    ),
+    "gp_noise": (q_noise, f"{_SETS} SELECT {_G}, tried, count(*) AS n, round(sum(CASE WHEN tried THEN 0.1 ELSE 1.0 END), 4)::DOUBLE AS noise FROM g GROUP BY {_G}, tried"),
     "gp_two_point": (q_two_point, _TWO),
     "expected_improvement": (lambda s, d: _ei_frame(s).select("i", F.round(expected_improvement(F.col("mean"), F.col("sd"), F.col("best")), 6).alias("ei")), f"WITH {_EI} SELECT CAST(i AS INT) AS i, round({_EI_VALUE}, 6) AS ei FROM z"),
     "acquisition_variants": (
@@ -308,10 +342,10 @@ QUERIES = {
     ),
     "start_points": (
         q_starts,
-        f"{_SETS}, b AS (SELECT mem, log, disc, 'best' AS origin FROM t ORDER BY latency, config LIMIT 3), r AS ({_sweep_sql(30, 5, ['mem', 'log', 'disc'])}), u AS (SELECT * FROM b UNION ALL SELECT *, 'random' FROM r) SELECT origin, count(*) AS n, round(sum(mem), 5) AS mem, round(sum(log), 5) AS log, round(sum(disc), 5) AS disc FROM u GROUP BY 1",
+        f"{_SETS}, b AS (SELECT {_G}, mem, log, disc, 'best' AS origin FROM t QUALIFY row_number() OVER (PARTITION BY {_G} ORDER BY latency, config) <= 3), r AS ({_sweep_sql(30, 5, XYZ)}), u AS (SELECT * FROM b UNION ALL SELECT k.*, r.*, 'random' FROM (SELECT DISTINCT {_G} FROM t) k, r) SELECT {_G}, origin, count(*) AS n, round(sum(mem), 5) AS mem, round(sum(log), 5) AS log, round(sum(disc), 5) AS disc FROM u GROUP BY {_G}, origin",
     ),
     "gradient_descent_quadratic": (q_descent, _DESCENT),
-    "gp_search": (lambda s, d: q_candidates(s, d).select("start", *[F.round(k, 3).alias(k) for k in ("mem", "log", "disc")], F.round("ei", 5).alias("ei")), None),
+    "gp_search": (lambda s, d: q_candidates(s, d).select(*GROUP, "start", *[F.round(k, 3).alias(k) for k in ("mem", "log", "disc")], F.round("ei", 5).alias("ei")), None),
     "best_candidate": (
         lambda s, d: trials(s, d).groupBy("workload").agg(F.min(F.struct(F.round("latency", 9).alias("latency"), "trial_key", "config")).alias("b")).select("workload", "b.config", F.round("b.latency", 6).alias("latency")),
         f"{WITH_TRIALS} SELECT workload, config, round(latency, 6) AS latency FROM trials QUALIFY row_number() OVER (PARTITION BY workload ORDER BY round(latency, 9), trial_key, config) = 1",

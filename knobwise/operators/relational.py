@@ -278,9 +278,9 @@ QUERIES = {
         lambda s, d: trials(s, d).select("workload", "trial_key", F.round("latency", 6).alias("latency")).withColumn("nth", F.row_number().over(Window.partitionBy("workload").orderBy("latency", "trial_key"))).where("nth <= 3"),
         f"{WITH_TRIALS}, r AS (SELECT workload, trial_key, round(latency, 6) AS latency FROM trials) SELECT *, CAST(row_number() OVER (PARTITION BY workload ORDER BY latency, trial_key) AS INT) AS nth FROM r QUALIFY nth <= 3",
     ),
-    "set_union": (lambda s, d: _configs(s, d, "F").union(_configs(s, d, "O")).distinct(), f"{WITH_TRIALS} SELECT config FROM trials WHERE version = 'F' AND workload = 'Brand#3' UNION SELECT config FROM trials WHERE version = 'O' AND workload = 'Brand#3'"),
-    "set_intersect": (lambda s, d: _configs(s, d, "F").intersect(_configs(s, d, "O")), f"{WITH_TRIALS} SELECT config FROM trials WHERE version = 'F' AND workload = 'Brand#3' INTERSECT SELECT config FROM trials WHERE version = 'O' AND workload = 'Brand#3'"),
-    "set_except": (lambda s, d: _configs(s, d, "F").exceptAll(_configs(s, d, "O")), f"{WITH_TRIALS} SELECT config FROM trials WHERE version = 'F' AND workload = 'Brand#3' EXCEPT ALL SELECT config FROM trials WHERE version = 'O' AND workload = 'Brand#3'"),
+    "set_union": (lambda s, d: _configs(s, d, "F").union(_configs(s, d, "O")).distinct(), f"{WITH_TRIALS} SELECT workload, config FROM trials WHERE version = 'F' UNION SELECT workload, config FROM trials WHERE version = 'O'"),
+    "set_intersect": (lambda s, d: _configs(s, d, "F").intersect(_configs(s, d, "O")), f"{WITH_TRIALS} SELECT workload, config FROM trials WHERE version = 'F' INTERSECT SELECT workload, config FROM trials WHERE version = 'O'"),
+    "set_except": (lambda s, d: _configs(s, d, "F").exceptAll(_configs(s, d, "O")), f"{WITH_TRIALS} SELECT workload, config FROM trials WHERE version = 'F' EXCEPT ALL SELECT workload, config FROM trials WHERE version = 'O'"),
     "fn_math": (
         lambda s, d: _ev(s, d).select("event_id", F.round(F.exp(-F.col("value") / 100), 6).alias("e"), F.round(F.log(F.col("value") + 1), 6).alias("l"), F.round(F.sqrt("value"), 6).alias("r"), F.round(F.pow("value", 1.5), 3).alias("p"), F.floor("value").alias("f"), F.greatest("value", F.lit(50.0)).alias("g"), F.pmod("event_id", F.lit(7)).alias("m")),
         "SELECT event_id, round(exp(-value / 100), 6) AS e, round(ln(value + 1), 6) AS l, round(sqrt(value), 6) AS r, round(power(value, 1.5), 3) AS p, CAST(floor(value) AS BIGINT) AS f, greatest(value, 50.0) AS g, event_id % 7 AS m FROM events",
@@ -327,4 +327,4 @@ QUERIES = {
 
 
 def _configs(s, d, version):
-    return trials(s, d).where((F.col("version") == version) & (F.col("workload") == "Brand#3")).select("config")
+    return trials(s, d).where(F.col("version") == version).select("workload", "config")
