@@ -41,15 +41,19 @@ def halved_cells(df: DataFrame, metrics: list[str], keys: list[str], half: Colum
     """
     got = df.groupBy(*keys).agg(F.collect_list(F.struct(half.alias("half"), *metrics)).alias("all"), F.count("*").alias("repeats"))
     got = got.withColumns({"past": F.filter("all", lambda t: ~t["half"]), "own": F.filter("all", lambda t: t["half"])})
-    rows = F.array(*[F.struct(F.lit(m).alias("metric"), *[median_of(F.col(f"{part}.{m}")).alias(name) for name, part in (("med", "all"), ("past", "past"), ("own", "own"))]) for m in metrics])
-    return got.select(*keys, "repeats", F.inline(rows))
+    parts = ("med", "all"), ("past", "past"), ("own", "own")
+    rows = F.array(*[F.struct(F.lit(m).alias("metric"), medians_of([F.col(f"{part}.{m}") for _, part in parts]).alias("three")) for m in metrics])
+    return got.select(*keys, "repeats", F.inline(rows)).select(*keys, "repeats", "metric", *[F.col("three")[k].alias(name) for k, (name, _) in enumerate(parts)])
 
 
-def median_of(values: Column) -> Column:
-    """The median of an array's values, to six places (nulls left out; null for none)."""
-    ranked = F.array_sort(F.filter(values, lambda x: x.isNotNull()))
-    middle = lambda up: F.try_element_at(ranked, F.floor((F.size(ranked) + up) / 2).cast("int"))
-    return F.when(F.size(ranked) > 0, F.round((middle(1) + middle(2)) / 2, 6))
+def medians_of(arrays: list[Column]) -> Column:
+    """The median of each array's values, to six places (nulls left out; null for none)."""
+
+    def middle(ranked: Column) -> Column:
+        at = lambda up: F.try_element_at(ranked, F.floor((F.size(ranked) + up) / 2).cast("int"))
+        return F.when(F.size(ranked) > 0, F.round((at(1) + at(2)) / 2, 6))
+
+    return F.transform(F.array(*[F.array_compact(F.sort_array(a)) for a in arrays]), middle)
 
 
 def with_own_past(cells: DataFrame, keys: list[str]) -> DataFrame:
@@ -118,8 +122,14 @@ def fill_by_regression(cells: DataFrame, grid: DataFrame) -> DataFrame:
 
 
 def _cells(spark, d, metrics=KEPT):
-    """Every workload of every system; odd lines stand for the trials of a new session, even ones for its past."""
-    return halved_cells(trials(spark, d), metrics, [*SYSTEM, "workload", "config"], F.col("line") % 2 == 1)
+    """Every workload of every system; odd lines stand for the trials of a new session, even ones for its past.
+
+    A trial without system, workload or configuration has no cell. Said here, and not
+    left to the joins to infer, edges, history and targets share one exchange.
+    """
+    keys = [*SYSTEM, "workload", "config"]
+    named = trials(spark, d).where(" AND ".join(f"{k} IS NOT NULL" for k in keys))
+    return halved_cells(named, metrics, keys, F.col("line") % 2 == 1)
 
 
 def _edges(cells):
