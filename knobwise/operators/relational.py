@@ -132,6 +132,34 @@ def q_knn(s, d):
     return v.crossJoin(F.broadcast(probe)).select("vec_id", F.round(euclid("embedding", "p"), 5).alias("dist"))  # one probe row
 
 
+def nearest_rows(probes: DataFrame, rows: DataFrame, key: str, vector: str, k: int, block: int = 1024) -> DataFrame:
+    """(probe, key, dist, place): the k nearest other rows of every probe, exactly; ties by key, rows without a vector left out.
+
+    Probes and rows are packed into blocks of about ``block`` vectors, block meets
+    block, and only k rows for each probe leave a pair of blocks.
+    """
+
+    def packed(df: DataFrame, keys: str, vectors: str) -> DataFrame:
+        df = df.where(F.col(vector).isNotNull())
+        blocks = max(1, -(-df.count() // block))
+        return df.groupBy(F.pmod(F.xxhash64(key), F.lit(blocks)).alias("__b")).agg(F.collect_list(key).alias(keys), F.collect_list(vector).alias(vectors)).drop("__b")
+
+    def meet(batches):
+        for batch in batches:
+            for pair in batch.itertuples():
+                ids, x = np.asarray(pair.ids), np.stack(pair.x)
+                for probe, own in zip(pair.probes, pair.p, strict=True):
+                    dist = np.round(np.sqrt(((x - own).astype(float) ** 2).sum(axis=1)), 5)
+                    order = np.lexsort((ids, dist))
+                    best = order[ids[order] != probe][:k]
+                    yield pd.DataFrame({"probe": probe, key: ids[best], "dist": dist[best]})
+
+    pairs = packed(probes, "probes", "p").crossJoin(packed(rows, "ids", "x"))  # blocks, not rows
+    found = pairs.repartition(pairs.sparkSession.sparkContext.defaultParallelism).mapInPandas(meet, f"probe long, {key} long, dist double")
+    w = Window.partitionBy("probe").orderBy("dist", key)
+    return found.withColumn("place", F.row_number().over(w)).where(F.col("place") <= k)
+
+
 def q_asof(s, d):
     conf = table(s, d, "orders").select(F.col("o_custkey").alias("k"), F.col("o_orderdate").alias("ts"), F.col("o_orderkey").alias("config")).groupBy("k", "ts").agg(F.max("config").alias("config"))
     reads = table(s, d, "lineitem").select((F.col("l_orderkey") % 1500).alias("k"), F.col("l_shipdate").alias("ts"), "l_linenumber")
@@ -307,8 +335,8 @@ QUERIES = {
     ),
     "vec_distance": (q_knn, "SELECT e.vec_id, round(sqrt(list_sum(list_transform(list_zip(e.embedding, p.embedding), lambda z: CAST(z[1] - z[2] AS DOUBLE) * CAST(z[1] - z[2] AS DOUBLE)))), 5) AS dist FROM embeddings e, (SELECT embedding FROM embeddings WHERE vec_id = 0) p"),
     "vec_knn": (
-        lambda s, d: q_knn(s, d).where("vec_id <> 0").orderBy("dist", "vec_id").limit(5),
-        "SELECT e.vec_id, round(sqrt(list_sum(list_transform(list_zip(e.embedding, p.embedding), lambda z: CAST(z[1] - z[2] AS DOUBLE) * CAST(z[1] - z[2] AS DOUBLE)))), 5) AS dist FROM embeddings e, (SELECT embedding FROM embeddings WHERE vec_id = 0) p WHERE e.vec_id <> 0 ORDER BY 2, 1 LIMIT 5",
+        lambda s, d: nearest_rows(table(s, d, "embeddings").where("vec_id % 20 = 0"), table(s, d, "embeddings"), "vec_id", "embedding", 5),
+        "WITH p AS (SELECT vec_id AS probe, embedding AS own FROM embeddings WHERE vec_id % 20 = 0), x AS (SELECT probe, vec_id, round(sqrt(list_sum(list_transform(list_zip(embedding, own), lambda z: CAST(z[1] - z[2] AS DOUBLE) * CAST(z[1] - z[2] AS DOUBLE)))), 5) AS dist FROM embeddings, p WHERE vec_id <> probe) SELECT probe, vec_id, dist, CAST(row_number() OVER (PARTITION BY probe ORDER BY dist, vec_id) AS INT) AS place FROM x QUALIFY place <= 5",
     ),
     "udf_scalar": (
         lambda s, d: _ev(s, d).select("event_id", F.round(normal_cdf_arrow((F.col("value") - 50) / 50), 6).alias("arrow"), F.round(normal_cdf((F.col("value") - 50) / 50), 6).alias("native")),

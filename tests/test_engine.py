@@ -22,7 +22,7 @@ def test_entry_has_rows(spark):
     assert entry.entry(spark).count() > 0
 
 
-@pytest.mark.parametrize("name", ["metric_rollup", "counter_delta", "workload_map", "match_stability", "ols_fit", "lasso_fit", "knob_rank", "gp_two_point", "config_compare", "ycsb_scan", "tpcc_stock_level", "wiki_read_user", "tpch_q21", "join_asof", "stream_session"])
+@pytest.mark.parametrize("name", ["metric_rollup", "counter_delta", "workload_map", "match_stability", "map_overlap", "gp_inputs", "start_points", "set_except", "vec_knn", "ols_fit", "lasso_fit", "knob_rank", "gp_two_point", "config_compare", "ycsb_scan", "tpcc_stock_level", "wiki_read_user", "tpch_q21", "join_asof", "stream_session"])
 def test_query_equals_sql(spark, sf, name):
     con = duckdb.connect()
     for t in TABLES:
