@@ -29,14 +29,13 @@ def _is_folder(spark: SparkSession, path: str) -> bool:
     return p.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(p).isDirectory()
 
 
-def collected(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there, into a table in memory (results of one query, for tests and small reports)."""
+def collected(stream: DataFrame) -> DataFrame:
+    """Run a stream over what is there in append mode, into files that all executors share; no row passes the driver."""
     spark = stream.sparkSession
-    name = f"out_{uuid.uuid4().hex}"
-    folder = scratch(spark)
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{folder}/{name}").trigger(availableNow=True).start()
+    folder = f"{scratch(spark)}/out-{uuid.uuid4().hex}"
+    q = stream.writeStream.format("parquet").option("path", f"{folder}/rows").option("checkpointLocation", f"{folder}/checkpoint").outputMode("append").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(stream.schema).parquet(f"{folder}/rows")
 
 
 def tumbling(df: DataFrame, duration: str, keys: list[str]) -> DataFrame:

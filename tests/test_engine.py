@@ -103,6 +103,19 @@ def test_late_rows_are_left_out_and_restart_adds_nothing(spark, tmp_path):
     assert run() == second
 
 
+@pytest.mark.parametrize("name", ["stream_dedup"])
+def test_stream_results_stay_off_the_driver(spark, sf, name):
+    df = registered()[name][0](spark, sf)
+    plan = df._jdf.queryExecution().analyzed().toString()
+    assert "MemoryPlan" not in plan and df.inputFiles() and df.count() > 0
+
+
+def test_a_stream_without_rows_gives_an_empty_table(spark, tmp_path):
+    spark.createDataFrame([], "event_id long, value double").write.parquet(str(tmp_path / "in"))
+    got = readings.collected(spark.readStream.schema("event_id long, value double").parquet(str(tmp_path / "in")))
+    assert got.columns == ["event_id", "value"] and got.count() == 0
+
+
 def test_refresh_by_batches_equals_one_pass(spark, sf, tmp_path):
     cols = ["mem", "log", "disc", "latency"]
     trials(spark, sf).select(*cols, "line").repartition(4).write.parquet(str(tmp_path / "in"))
