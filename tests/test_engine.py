@@ -103,7 +103,7 @@ def test_late_rows_are_left_out_and_restart_adds_nothing(spark, tmp_path):
     assert run() == second
 
 
-@pytest.mark.parametrize("name", ["stream_dedup", "stream_session"])
+@pytest.mark.parametrize("name", ["stream_dedup", "stream_session", "stream_static_join"])
 def test_stream_results_stay_off_the_driver(spark, sf, name):
     df = registered()[name][0](spark, sf)
     plan = df._jdf.queryExecution().analyzed().toString()
