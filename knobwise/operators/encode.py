@@ -2,13 +2,18 @@
 
 from __future__ import annotations
 
+import math
+from functools import reduce
 from itertools import combinations
+from operator import or_
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..fixtures import WITH_TRIALS, trials
+from ..sources.configs import staged
 
 
 def levels(df: DataFrame, col: str) -> list[str]:
@@ -50,11 +55,50 @@ def bin_of(value: Column, edges: Column) -> Column:
     return F.when(value.isNotNull(), F.size(F.filter(edges, lambda e: e < value)) + 1).cast("int")
 
 
+def exact_quantiles(df: DataFrame, cols: list[str], at: list[float], accuracy: int = 10_000) -> dict[str, list[float] | None]:
+    """Interpolated quantiles of whole columns, None for a column without values; no task keeps a column's distinct values.
+
+    A sketch brackets each quantile by twice its rank error; the rows below a bracket are
+    counted, and only those inside are ranked. A bracket that misses its ranks is replaced
+    by the whole column. The driver gets a few numbers per column and quantile.
+    """
+    ends = [min(1.0, max(0.0, q + e / accuracy)) for q in at for e in (-2, 2)]
+    names = range(len(cols))
+    row = df.agg(*[F.percentile_approx(c, ends, accuracy).alias(f"e{i}") for i, c in enumerate(cols)], *[F.count(c).alias(f"n{i}") for i, c in enumerate(cols)]).first()
+    live = [i for i in names if row[f"n{i}"]]
+    out: dict[str, list[float] | None] = {c: None for c in cols}
+    if not live:
+        return out
+    bracket = {(i, k): (float(row[f"e{i}"][2 * k]), float(row[f"e{i}"][2 * k + 1])) for i in live for k in range(len(at))}
+    below = df.agg(*[F.count(F.when(cond, 1)).alias(f"{name}{i}_{k}") for (i, k), (lo, hi) in bracket.items() for name, cond in (("l", F.col(cols[i]) < lo), ("u", F.col(cols[i]) <= hi))]).first()
+    ranks, before = {}, {}
+    for i, k in bracket:
+        position = (row[f"n{i}"] - 1) * at[k]
+        ranks[i, k] = position, math.floor(position), math.ceil(position)
+        before[i, k] = below[f"l{i}_{k}"]
+        if not (before[i, k] <= ranks[i, k][1] and ranks[i, k][2] < below[f"u{i}_{k}"]):
+            bracket[i, k], before[i, k] = None, 0
+    inside = lambda i, k: F.col(cols[i]).isNotNull() if bracket[i, k] is None else F.col(cols[i]).between(*bracket[i, k])
+    each = F.filter(F.array(*[F.when(inside(i, k), F.struct(F.lit(i).alias("i"), F.lit(k).alias("k"), F.col(cols[i]).cast("double").alias("v"))) for i, k in bracket]), lambda s: s.isNotNull())
+    seen = df.where(reduce(or_, [inside(i, k) for i, k in bracket])).select(F.explode(each).alias("s")).groupBy("s.i", "s.k", "s.v").agg(F.count("*").alias("n"))
+    plan = df.sparkSession.createDataFrame([(i, k, before[i, k], r[1], r[2]) for (i, k), r in ranks.items()], "i int, k int, before long, low long, high long")
+    w = Window.partitionBy("i", "k").orderBy("v").rowsBetween(Window.unboundedPreceding, 0)
+    end = seen.withColumn("end", F.sum("n").over(w)).join(F.broadcast(plan), ["i", "k"]).withColumn("end", F.col("end") + F.col("before"))  # a row per column and quantile
+    holds = lambda r: (F.col("end") > F.col(r)) & (F.col("end") - F.col("n") <= F.col(r))
+    found = {(r["i"], r["k"]): (r["a"], r["b"]) for r in end.groupBy("i", "k").agg(F.max(F.when(holds("low"), F.col("v"))).alias("a"), F.max(F.when(holds("high"), F.col("v"))).alias("b")).collect()}
+    for i in live:
+        out[cols[i]] = [a if a == b else (ranks[i, k][2] - ranks[i, k][0]) * a + (ranks[i, k][0] - ranks[i, k][1]) * b for k in range(len(at)) for a, b in [found[i, k]]]
+    return out
+
+
 def decile_scale(df: DataFrame, cols: list[str], exact: bool = True) -> DataFrame:
-    """Columns replaced by their decile bins."""
-    at = F.array(*[F.lit(k / 10) for k in range(1, 10)])
-    how = (lambda c: F.percentile(c, at)) if exact else (lambda c: F.percentile_approx(c, [k / 10 for k in range(1, 10)], 10_000))
-    edges = df.agg(*[how(c).alias(f"__e_{c}") for c in cols])
+    """Columns replaced by their decile bins; the exact way writes the rows once and reads them four times."""
+    at = [k / 10 for k in range(1, 10)]
+    if exact:
+        df = staged(df)
+        edges = exact_quantiles(df, cols, at)
+        return df.withColumns({c: bin_of(F.col(c), F.array(*map(F.lit, e)) if e else F.lit(None).cast("array<double>")) for c, e in edges.items()})
+    edges = df.agg(*[F.percentile_approx(c, at, 10_000).alias(f"__e_{c}") for c in cols])
     return df.crossJoin(F.broadcast(edges)).withColumns({c: bin_of(F.col(c), F.col(f"__e_{c}")) for c in cols}).select(*df.columns)
 
 

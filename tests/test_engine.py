@@ -81,6 +81,26 @@ def test_standardize_makes_constants_zero_and_survives_nulls(spark):
     assert encode.standardize(df.where("false"), ["a", "b"]).count() == 0
 
 
+def test_exact_quantiles_equal_numpy_with_ties_nulls_and_one_value(spark):
+    rng = np.random.default_rng(4)
+    x, y = rng.normal(size=30_000), np.round(rng.exponential(size=30_000) * 3)
+    df = spark.createDataFrame([(float(a), float(b), 7.0, None) for a, b in zip(x, y, strict=True)] + [(None, 1e6, 7.0, None)], "a double, b double, c double, d double")
+    at = [k / 10 for k in range(1, 10)]
+    for accuracy in (10_000, 20):  # the second leaves wide brackets
+        got = encode.exact_quantiles(df, list("abcd"), at, accuracy)
+        assert np.allclose(got["a"], np.quantile(x, at), atol=1e-12) and np.allclose(got["b"], np.quantile(np.append(y, 1e6), at), atol=1e-12)
+        assert got["c"] == [7.0] * 9 and got["d"] is None
+    assert encode.exact_quantiles(df.where("false"), ["a"], at) == {"a": None}
+
+
+def test_decile_scale_ranks_without_a_percentile_of_whole_columns(spark, sf):
+    df = trials(spark, sf).select("latency", "price")
+    got = encode.decile_scale(df, ["latency", "price"])
+    assert "percentile(" not in got._jdf.queryExecution().analyzed().toString()
+    n = [r["count"] for r in got.groupBy("latency").count().orderBy("latency").collect()]
+    assert len(n) == 10 and max(n) - min(n) <= 2
+
+
 def test_late_rows_are_left_out_and_restart_adds_nothing(spark, tmp_path):
     folder = tmp_path / "in"
     row = lambda i, ts: (i, ts, 1, "click", 1.0)
