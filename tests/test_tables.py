@@ -5,7 +5,7 @@ import pytest
 
 from knobwise.queries import registered
 
-NAMES = ["acquisition_variants"]
+NAMES = ["acquisition_variants", "advisor_effort"]
 
 
 @pytest.mark.parametrize("name", NAMES)
