@@ -5,7 +5,7 @@ import pytest
 
 from knobwise.queries import registered
 
-NAMES = ["acquisition_variants", "advisor_effort"]
+NAMES = ["acquisition_variants", "advisor_effort", "advisor_static_rules"]
 
 
 @pytest.mark.parametrize("name", NAMES)
