@@ -5,7 +5,7 @@ import pytest
 
 from knobwise.queries import registered
 
-NAMES = ["acquisition_variants", "advisor_effort", "advisor_static_rules", "baseline_default", "clamp_ranges", "cluster_representatives", "config_compare", "config_compare_preset", "discard_useless"]
+NAMES = ["acquisition_variants", "advisor_effort", "advisor_static_rules", "baseline_default", "clamp_ranges", "cluster_representatives", "config_compare", "config_compare_preset", "discard_useless", "expected_improvement"]
 
 
 @pytest.mark.parametrize("name", NAMES)
