@@ -2,7 +2,10 @@
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
+from knobwise.fixtures import trials
+from knobwise.plans import session
 from knobwise.queries import registered
 
 NAMES = ["acquisition_variants", "advisor_effort", "advisor_static_rules", "baseline_default", "clamp_ranges", "cluster_representatives", "config_compare", "config_compare_preset", "discard_useless", "expected_improvement"]
@@ -26,3 +29,15 @@ def test_query_follows_its_table(spark, sf, tmp_path, name):
         got[folder] = show(df.collect())
         assert got[folder] == show(con.execute(f'SELECT {", ".join(chr(34) + c + chr(34) for c in df.columns)} FROM ({sql})').fetchall())
     assert got[sf] and got[sf] != got[str(tmp_path)]
+
+
+def test_calibration_runs_on_the_trials_of_every_workload(spark, sf):
+    t = trials(spark, sf).where("workload IN ('Brand#7', 'Brand#12')")
+    got = session.recorded_sessions(t, ["history", "cold_start"], 12).toPandas()
+    assert len(got) == 2 * 2 * 12
+    least = {r["workload"]: r["least"] for r in t.where("line % 2 = 1").groupBy("workload", "config").agg(F.avg("latency").alias("v")).groupBy("workload").agg(F.min("v").alias("least")).collect()}
+    for (w, _), g in got.sort_values("period").groupby(["workload", "method"]):
+        best = g["best"] + least[w]  # regret of a recorded configuration
+        assert (g["best"].diff().dropna() <= 1e-12).all() and (best >= least[w] - 1e-12).all() and (g["ei"] >= 0).all()
+    plan = session.q_calibration(spark, sf)._jdf.queryExecution().analyzed().toString()
+    assert "l_orderkey" in plan
