@@ -47,6 +47,27 @@ def test_default_point_is_the_default_settings(spark, sf):
     assert target.settings(target.default) == sparksql.DEFAULTS and list(sparksql.DEFAULTS) == target.names
 
 
+def test_a_limit_on_broadcasts_means_bytes_in_memory(spark, sf, monkeypatch):
+    """Half of what the rows take in memory is more than their files take: they must not be broadcast under it."""
+    ran, run = [], sparksql.run_text
+
+    def watched(*a):
+        df = run(*a)
+        ran.append(df._jdf.queryExecution().executedPlan().toString())
+        return df
+
+    monkeypatch.setattr(sparksql, "run_text", watched)
+    monkeypatch.setitem(sparksql.GROUPS, "one", (4,))
+    before, rows = spark.conf.get(sparksql.GROWTH), spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey", "l_shipdate")
+    width = 8 + rows._jdf.schema().defaultSize()
+    for limit in (rows.count() * width // 2, rows.count() * width * 50):
+        assert int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < limit
+        sparksql.run_trial(spark, sf, "one", {"spark.sql.adaptive.enabled": "false", "spark.sql.autoBroadcastJoinThreshold": limit})
+    assert ["BroadcastExchange" in plan for plan in ran] == [False, True]
+    assert spark.conf.get(sparksql.GROWTH) == before
+
+
+
 @pytest.mark.parametrize("name", ["recommendation_json", "trials_bucketed", "udtf_lasso_path"])
 def test_query_equals_sql(spark, sf, name):
     con = duckdb.connect()
