@@ -81,16 +81,40 @@ def row_hash(df: DataFrame) -> Column:
 BROADCAST_DECIDED = 500_000
 
 
-def lean(work: Callable) -> Callable:
-    """A function for mapInArrow that gives its free memory back to the system when a task ends, since Spark keeps the worker for later stages."""
+#: What operators hold in this worker from one task to the next.
+_HELD: dict[str, dict] = {}
+
+
+def held_in_worker(owner: str) -> dict:
+    """A dict that an operator keeps in a worker over its tasks; it is emptied when a lean() task of another owner begins there."""
+    return _HELD.setdefault(owner, {})
+
+
+def trim() -> None:
+    """Give free memory back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    give = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of the GNU library only
+    if give is not None:
+        give(0)
+
+
+def drop_others(owner: str) -> None:
+    """Empty what operators other than owner hold in this worker."""
+    others = [held for name, held in _HELD.items() if name != owner and held]
+    for held in others:
+        held.clear()
+    if others:
+        trim()
+
+
+def lean(work: Callable, owner: str = "") -> Callable:
+    """A function for mapInArrow that first drops what others than owner hold in the worker and gives its free memory back to the system when a task ends, since Spark keeps the worker for later stages."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_others(owner)
         yield from work(batches)
-        gc.collect()
-        pa.default_memory_pool().release_unused()
-        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of the GNU library only
-        if trim is not None:
-            trim(0)
+        trim()
 
     return run
 

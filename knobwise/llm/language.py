@@ -26,8 +26,8 @@ BUCKETS = 1 << 16
 ORDERS = (1, 2, 3)
 #: Term frequencies are scaled to about this sum, so that learning rates suit them.
 SCALE = 32.0
-#: Bytes of text handled at a time, and characters of one part of a long text.
-SLICE_BYTES, WINDOW = 2 << 20, 1 << 19
+#: Bytes of text handled at a time, and characters of one part of a long text; a part's arrays take some hundred bytes a character.
+SLICE_BYTES, WINDOW = 1 << 20, 1 << 17
 UNDETERMINED = "und"
 
 _FOLD: dict[str, np.ndarray] = {}
@@ -206,6 +206,7 @@ def document_frequencies(df: DataFrame, text_col: str = "text") -> DataFrame:
                             seen[c[b:e]] = True
                 counts += seen
                 seen[:] = False
+            whole = batch = None  # before the next one is read
         used = np.flatnonzero(counts)
         yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(counts[used])], ["bucket", "n"])
 
@@ -261,16 +262,19 @@ def _named(df: DataFrame, model: LanguageModel, text_col: str, keep: list[str])
     """The columns in keep under names of their own, with __lang and __score; no shuffle."""
     held = df.sparkSession.sparkContext.broadcast((model.langs, model.weights, model.bias, model.temperature))
     own = [f"__k{i}" for i in range(len(keep))]
+    text = own[keep.index(text_col)] if text_col in keep else "__text"  # a text goes to the worker once
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = LanguageModel(*held.value)
         for whole in batches:
-            for batch in slices(whole, "__text", SLICE_BYTES):
-                langs, scores = m.predict(batch.column("__text").to_pylist())
+            for batch in slices(whole, text, SLICE_BYTES):
+                langs, scores = m.predict(batch.column(text).to_pylist())
                 yield pa.RecordBatch.from_arrays([*[batch.column(n) for n in own], pa.array(langs, pa.string()), pa.array(scores, pa.float64())], [*own, "__lang", "__score"])
+            whole = batch = None  # before the next one is read
 
     kinds = "".join(f"{n} {df.schema[c].dataType.simpleString()}, " for n, c in zip(own, keep, strict=True))
-    picked = df.select(*[F.col(f"`{c}`").alias(n) for n, c in zip(own, keep, strict=True)], F.col(f"`{text_col}`").alias("__text"))
+    sent = dict(zip(own, keep, strict=True)) | {text: text_col}
+    picked = df.select(*[F.col(f"`{c}`").alias(n) for n, c in sent.items()])
     return picked.mapInArrow(lean(work), f"{kinds}__lang string, __score double"), own
 
 

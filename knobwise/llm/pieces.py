@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import lean, slices, table
+from .common import held_in_worker, lean, slices, table
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
@@ -595,11 +595,11 @@ class Encoder:
         return [data[a + 1 : b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
 
 
-_ENCODERS: dict = {}
+_ENCODERS = held_in_worker("pieces")
 
 
 def _encoder(held, seed: int, rate: float) -> Encoder:
-    """The encoder of this worker; a worker keeps it, and its words, over tasks."""
+    """The encoder of this worker; a worker keeps it, and its words, over tasks of this operator."""
     model = held.value
     key = (xxhash.xxh64_intdigest(model), seed, rate)
     if key not in _ENCODERS:
@@ -641,7 +641,7 @@ def encode_pieces(df: DataFrame, model_path: str = MODEL, seed: int = 0, dropout
             del whole, batch  # before the next one is read
 
     id_type = df.schema[id_col].dataType.simpleString()
-    out = df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(lean(work), f"id {id_type}, token_ids array<int>, n_tokens int, lossless boolean")
+    out = df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(lean(work, "pieces"), f"id {id_type}, token_ids array<int>, n_tokens int, lossless boolean")
     return out.withColumnRenamed("id", id_col)
 
 

@@ -1,13 +1,14 @@
 """Training-data operators against brute force, exact round trips and held-out accuracy, with their edge cases."""
 
 import hashlib
+import tracemalloc
 import zlib
 
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from knobwise.llm import exact_dedup, html_text, jaccard_join, language, line_dedup, mixing, pieces, quality, sharding, video
+from knobwise.llm import common, exact_dedup, html_text, jaccard_join, language, line_dedup, mixing, pieces, quality, sharding, video
 from knobwise.llm.components import connected_components
 from knobwise.llm.registry import queries
 
@@ -223,6 +224,34 @@ def test_language_windows_add_up(monkeypatch, spark, sf):
     assert np.allclose(model.predict(texts)[1], whole)
 
 
+def test_language_holds_little_at_once(spark, edge):
+    rng = np.random.default_rng(0)
+    model = language.LanguageModel([*"abcdefgh"], rng.normal(size=(language.BUCKETS, 8)).astype(np.float32), np.zeros(8), 1.0)
+    long = "the cat and the dog " * 50_000
+    model.predict(["first"])  # makes the table of letters
+    tracemalloc.start()
+    langs, scores = model.predict([long, *[long[:100_000]] * 10])
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 40e6 and langs == [langs[0]] * 11 and np.allclose(scores, scores[0], rtol=1e-3)
+    kept = language.keep_identified(edge, model, 0.0)
+    assert kept.columns == edge.columns and "__text" not in kept._jdf.queryExecution().analyzed().toString()  # a text goes to the worker once
+    assert sorted(r["text"] for r in kept.collect()) == sorted(t for _, t, *_ in EDGE if t and any(map(str.isalpha, t)))
+
+
+def test_a_worker_drops_what_another_operator_held(spark, edge):
+    def held(batches):
+        for batch in batches:
+            yield batch.from_arrays([common.pa.array([len(pieces._ENCODERS)], common.pa.int64())], ["n"])
+
+    tasks = spark.range(8).repartition(8)
+    pieces.encode_pieces(edge.repartition(8)).collect()
+    assert sum(r["n"] for r in tasks.mapInArrow(held, "n long").collect()) > 0
+    tasks.mapInArrow(common.lean(held, "pieces"), "n long").collect()
+    assert sum(r["n"] for r in tasks.mapInArrow(held, "n long").collect()) > 0
+    assert sum(r["n"] for r in tasks.mapInArrow(common.lean(held), "n long").collect()) == 0
+
+
 def test_temperature_is_finite_and_calibrates():
     y = np.array([0, 1] * 50)
     sure = np.stack([np.where(y == 0, 9.0, -9.0), np.where(y == 0, -9.0, 9.0)], 1)
