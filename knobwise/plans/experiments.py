@@ -165,7 +165,7 @@ def sweep(target: SparkTarget, n: int, seed: int) -> PastWorkload:
 def live_session(spark: SparkSession, sf_dir: str, group: str, past: tuple[str, ...], n: int = 6, periods: int = 5) -> DataFrame:
     """A session on Spark's own settings that maps by its internal metrics: seconds of each part of a period and what was installed."""
     target = SparkTarget(spark, sf_dir, group)
-    known = Knowledge([sweep(SparkTarget(spark, sf_dir, g), n, k) for k, g in enumerate(past)], target.names)
+    known = Knowledge([sweep(SparkTarget(spark, sf_dir, g, target), n, k) for k, g in enumerate(past)], target.names)
     rows = TuningSession(target, known, seed=1).run(periods)
     out = [
         (group, int(r.period), float(t["total_time"]), float(t["reload"]), float(r.map_s), float(r.search_s), r.mapped, t["knobs"])

@@ -11,6 +11,7 @@ import re
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import StructType
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 REVENUE = "l_extendedprice * (1 - l_discount)"
@@ -52,14 +53,17 @@ TEXTS = {
 GROUPS = {"scan": (1, 6, 14, 15), "join": (2, 3, 5, 7, 8, 9, 10), "nested": (4, 11, 16, 17, 18, 20, 21, 22), "mixed": (12, 13, 19)}
 
 
-def run_text(spark: SparkSession, sf_dir: str, text: str) -> DataFrame:
-    """A query over the tables of a folder, under view names of its own so that runs don't disturb each other."""
+def run_text(spark: SparkSession, sf_dir: str, text: str, schemas: dict[str, StructType] | None = None) -> DataFrame:
+    """A query over the tables of a folder, under view names of its own so that runs don't disturb each other.
+
+    ``schemas``: of all tables, where they are known; else a job reads each from its files.
+    """
     suffix = uuid.uuid4().hex[:8]
     for t in TABLES:
         text, n = re.subn(rf"\b(FROM|JOIN) {t}\b(?! [A-Za-z]\w? )", rf"\1 {t}_{suffix} AS {t}", text)
         text, m = re.subn(rf"\b(FROM|JOIN) {t} (?=[A-Za-z]\w? )", rf"\1 {t}_{suffix} ", text)
         if n + m:
-            spark.read.parquet(f"{sf_dir}/{t}.parquet").createOrReplaceTempView(f"{t}_{suffix}")
+            (spark.read.schema(schemas[t]) if schemas else spark.read).parquet(f"{sf_dir}/{t}.parquet").createOrReplaceTempView(f"{t}_{suffix}")
     return spark.sql(text)
 
 

@@ -67,6 +67,19 @@ def test_a_limit_on_broadcasts_means_bytes_in_memory(spark, sf, monkeypatch):
     assert spark.conf.get(sparksql.GROWTH) == before
 
 
+def test_live_session_measures_its_tables_once(spark, sf, monkeypatch):
+    """One pass over footers and schemas for all targets of a session; its queries are still all run, over the same tables."""
+    measured, ran, growth, run = [], [], sparksql.growth_in_memory, sparksql.run_text
+    monkeypatch.setattr(sparksql, "growth_in_memory", lambda *a: measured.append(a[1]) or growth(*a))
+    monkeypatch.setattr(sparksql, "run_text", lambda *a: ran.append(a[2:]) or run(*a))
+    experiments.live_session(spark, sf, "scan", ("mixed",), 2, 2)
+    assert measured == [sf]
+    assert [text for text, _ in ran] == [sparksql.TEXTS[f"tpch_q{q:02d}"] for q in (12, 13, 19) * 2 + (1, 6, 14, 15) * 2]
+    assert all(schemas == {t: spark.read.parquet(f"{sf}/{t}.parquet").schema for t in sparksql.TABLES} for _, schemas in ran)
+    one = sparksql.TEXTS["tpch_q13"]
+    assert sorted(run(spark, sf, one, ran[0][1]).collect()) == sorted(run(spark, sf, one).collect())
+
+
 
 @pytest.mark.parametrize("name", ["recommendation_json", "trials_bucketed", "udtf_lasso_path"])
 def test_query_equals_sql(spark, sf, name):
